@@ -45,7 +45,11 @@ LAST_ID = (1 << 63) - 1
 
 
 def anchors(words: Words, window: int = WINDOW, anchor: int = ANCHOR) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(window starts, anchor hash of each window, indices where the anchor changes)."""
+    """(window starts, anchor hash of each window, indices where the anchor's place changes).
+
+    The least upper half of a hash wins, the leftmost of equal ones: both are the same in
+    equal windows. Repeats inside one text have anchors at several places.
+    """
     start, h = windows(words.hashes, words.doc, anchor)
     span = window - anchor + 1
     n = len(words) - window + 1
@@ -53,17 +57,17 @@ def anchors(words: Words, window: int = WINDOW, anchor: int = ANCHOR) -> tuple[n
         return np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, np.int64)
     full = np.zeros(len(words), dtype=np.uint64)
     full[start] = h
+    ranked = (full & np.uint64(0xFFFFFFFF00000000)) | np.arange(len(full), dtype=np.uint64)
     ok = np.flatnonzero(words.doc[:n] == words.doc[window - 1 :])
     # Least hash of each span by doubling: two overlapping powers of two cover it.
-    least, width = full, 1
+    least, width = ranked, 1
     while width * 2 <= span:
         least = np.minimum(least[: len(least) - width], least[width:])
         width *= 2
     low = np.minimum(least[: len(least) - (span - width)], least[span - width :]) if span > width else least
-    own = low[ok]
-    doc = words.doc[ok]
-    change = np.flatnonzero(np.concatenate(([True], (own[1:] != own[:-1]) | (doc[1:] != doc[:-1])))) if len(ok) else ok
-    return ok, own, change
+    place = (low[ok] & np.uint64(0xFFFFFFFF)).astype(np.int64)
+    change = np.flatnonzero(np.concatenate(([True], place[1:] != place[:-1]))) if len(ok) else ok
+    return ok, full[place], change
 
 
 def _range_of(h: np.ndarray, ranges: int) -> np.ndarray:
