@@ -4,10 +4,18 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import langid, licenses, media, packing, secrets, urls
+from . import contamination, jaccard, langid, licenses, media, packing, secrets, substrings, urls
 from .common import table
 
 
+def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.remove_repeats(table(spark, sf_dir, "documents"))
+
+
+def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contamination.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return langid.identify(docs, langid.train(docs))
@@ -29,12 +37,26 @@ def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan_secrets(table(spark, sf_dir, "documents"))
 
 
+def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.jaccard_join(table(spark, sf_dir, "documents"))
+
+
 def op10_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.media_columns(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict:
-    found = [op3_language_id, op4_url_filter, op5_length_buckets, op6_license_scan, op7_secret_scan, op10_media_columns]
+    found = [
+        op1_substring_dedup,
+        op2_decontamination,
+        op3_language_id,
+        op4_url_filter,
+        op5_length_buckets,
+        op6_license_scan,
+        op7_secret_scan,
+        op8_jaccard_join,
+        op10_media_columns,
+    ]
     return {f.__name__: f for f in found}
 
 
