@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import contamination, jaccard, langid, licenses, media, packing, secrets, substrings, urls
+from . import contamination, jaccard, langid, licenses, media, packing, secrets, substrings, urls, wrappers
 from .common import table
 
 
@@ -41,6 +41,10 @@ def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.jaccard_join(table(spark, sf_dir, "documents"))
 
 
+def op9_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return wrappers.extract(table(spark, sf_dir, "pages")).select("page_id", "url", "text", "n_chars", "container")
+
+
 def op10_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.media_columns(table(spark, sf_dir, "documents"))
 
@@ -55,6 +59,7 @@ def queries() -> dict:
         op6_license_scan,
         op7_secret_scan,
         op8_jaccard_join,
+        op9_html_extraction,
         op10_media_columns,
     ]
     return {f.__name__: f for f in found}
