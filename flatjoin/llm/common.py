@@ -140,7 +140,7 @@ def windows(hashes: np.ndarray, doc: np.ndarray, n: int) -> tuple[np.ndarray, np
     return start, h[start]
 
 
-def batches_of(frames, rows: int = 1 << 30, chars: int = 8 << 20, column: str = "text"):
+def batches_of(frames, rows: int = 1 << 30, chars: int = 2 << 20, column: str = "text"):
     """Cut an iterator of pyarrow record batches to slices of bounded text size."""
     for batch in frames:
         sizes = batch.column(batch.schema.get_field_index(column))

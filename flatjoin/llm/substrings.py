@@ -38,7 +38,7 @@ from .common import Words, parts_for, raw_texts, shared_dir, windows
 
 WINDOW = 20
 ANCHOR = 8
-GROUP_BYTES = 4 << 20
+GROUP_BYTES = 1 << 20
 RUN_SCHEMA = "bucket int, run bigint, hashes binary, docs binary"
 RESULT_SCHEMA = "doc_id bigint, n_words bigint, n_removed bigint, kept_sha256 string"
 LAST_ID = (1 << 63) - 1
