@@ -2,10 +2,124 @@
 
 from __future__ import annotations
 
+from functools import partial
+
+from pyspark.sql import functions as F
+
+from flatjoin.graph.planner import OPTIONS
+from flatjoin.operators.execute import compile_plan
+from flatjoin.operators.store import write_triple_store
+
+from . import bgp, studies, surface
+from .triples import CORE, TripleView, collect_stats, estimates_for, stats_for
+
+FAMILY_QUERIES = ("linear", "bushy", "first_level", "left_deep", "greedy", "k_hop", "job_per_join", "fragments", "dp_binary")
+
+_TRIPLES = " UNION ".join(
+    [
+        "SELECT 'R' || r_regionkey AS s, 'type' AS p, 'Region' AS o, 'iri' AS o_kind FROM region",
+        "SELECT 'N' || n_nationkey, 'type', 'Nation', 'iri' FROM nation",
+        "SELECT 'C' || c_custkey, 'type', 'Customer', 'iri' FROM customer",
+        "SELECT 'C' || c_custkey, 'type', 'Seg_' || c_mktsegment, 'iri' FROM customer",
+        "SELECT 'S' || s_suppkey, 'type', 'Supplier', 'iri' FROM supplier",
+        "SELECT 'S' || s_suppkey, 'type', CASE WHEN s_acctbal < 0 THEN 'LowBal' WHEN s_acctbal < 5000 THEN 'MidBal' ELSE 'HighBal' END, 'iri' FROM supplier",
+        "SELECT 'P' || p_partkey, 'type', 'Part', 'iri' FROM part",
+        "SELECT 'P' || p_partkey, 'type', 'Type_' || p_type, 'iri' FROM part",
+        "SELECT 'R' || r_regionkey, 'name', r_name, 'lit' FROM region",
+        "SELECT 'N' || n_nationkey, 'inRegion', 'R' || n_regionkey, 'iri' FROM nation",
+        "SELECT 'S' || s_suppkey, 'operatesIn', 'N' || s_nationkey, 'iri' FROM supplier",
+        "SELECT 'C' || c_custkey, 'basedIn', 'N' || c_nationkey, 'iri' FROM customer",
+        "SELECT 'C' || c_custkey, 'contact', c_name, 'lit' FROM customer",
+        "SELECT 'S' || s_suppkey, 'contact', s_name, 'lit' FROM supplier",
+        "SELECT 'S' || l_suppkey, 'supplies', 'P' || l_partkey, 'iri' FROM lineitem",
+        "SELECT 'C' || o_custkey, 'bought', 'P' || l_partkey, 'iri' FROM orders JOIN lineitem ON l_orderkey = o_orderkey",
+        "SELECT 'C' || o_custkey, 'servedBy', 'S' || l_suppkey, 'iri' FROM orders JOIN lineitem ON l_orderkey = o_orderkey",
+        "SELECT 'C' || o_custkey, 'shippedFrom', 'R' || n_regionkey, 'iri' FROM orders JOIN lineitem ON l_orderkey = o_orderkey "
+        "JOIN supplier ON s_suppkey = l_suppkey JOIN nation ON n_nationkey = s_nationkey",
+    ]
+)
+
+
+def _flat(spark, sf_dir, name, mode="auto"):
+    return studies.run_family(spark, sf_dir, name, "flat", mode)
+
+
+def _bucketed(spark, sf_dir):
+    """W03 over the three-way store: first-level joins read co-located buckets."""
+    query = bgp.QUERIES["w03"]
+    view = TripleView(spark, sf_dir)
+    store = write_triple_store(view.triples(("basedIn", "operatesIn", "inRegion")))
+    plan = studies.family_plan("flat", query, estimates_for(query, stats_for(spark, sf_dir)))
+    return compile_plan(plan, lambda i, placement: store.leaf(query.patterns[i], placement), "bucketed")
+
+
+def _catalyst(spark, sf_dir, name):
+    """The query as one SQL statement over property views, left to Spark's optimizer."""
+    query = bgp.QUERIES[name]
+    view = TripleView(spark, sf_dir)
+    out = None
+    for p in query.patterns:
+        df = view.leaf(p)
+        out = df if out is None else out.join(df, sorted(set(out.columns) & set(df.columns)))
+    return out.select(*query.select).distinct()
+
+
+def _histogram(spark, sf_dir):
+    return TripleView(spark, sf_dir).triples().groupBy("p").agg(F.count("*").alias("n"), F.count_distinct("s").alias("subjects"), F.count_distinct("o").alias("objects"))
+
+
+def _stats(spark, sf_dir):
+    found = collect_stats(TripleView(spark, sf_dir).triples())
+    return spark.createDataFrame([(p, *x) for p, x in found.items()], "p string, n_triples bigint, n_subjects bigint, n_objects bigint")
+
+
+def _study(spark, sf_dir):
+    return studies.study_summary(studies.plan_study(spark, bgp.synthetic_queries(1, range(1, 7)), ["MSC+", "MSC", "MXC", "MXC+", "XC+", "SC+"]))
+
 
 def queries() -> dict:
-    return {}
+    found = {f"bgp_{k}": partial(_flat, name=k) for k in bgp.QUERIES}
+    found |= {f"bgp_w09_{o.lower().replace('+', '_plus')}": partial(studies.run_option, name="w09", option=o) for o in OPTIONS}
+    found |= {f"bgp_w12_{f}": partial(studies.run_family, name="w12", family=f) for f in FAMILY_QUERIES}
+    found |= {"bgp_w12_catalyst": partial(_catalyst, name="w12")}
+    found |= {f"bgp_w03_{m}": partial(_flat, name="w03", mode=m) for m in ("shuffle", "broadcast")} | {"bgp_w03_bucketed": _bucketed}
+    found |= {
+        "triples_core": lambda spark, sf_dir: TripleView(spark, sf_dir).triples(CORE),
+        "triples_stats": _stats,
+        "predicate_histogram": _histogram,
+        "clique_table": lambda spark, sf_dir: studies.clique_table(spark),
+        "plan_counts_chain": lambda spark, sf_dir: studies.chain_counts(spark),
+        "plan_counts_workload": lambda spark, sf_dir: studies.workload_counts(spark),
+        "plan_space_study": _study,
+        "bounds_table": lambda spark, sf_dir: studies.bounds_table(spark),
+        "option_lattice": lambda spark, sf_dir: studies.lattice_table(spark),
+        "option_comparison": lambda spark, sf_dir: studies.comparison_table(spark),
+        "query_traits": lambda spark, sf_dir: studies.traits_table(spark),
+        "local_three_way": lambda spark, sf_dir: studies.locality_table(spark, "three_way"),
+        "local_two_hop": lambda spark, sf_dir: studies.locality_table(spark, "two_hop"),
+        "job_counts": lambda spark, sf_dir: studies.job_table(spark, sf_dir),
+    }
+    found |= {f"cover_counts_{o.lower().replace('+', '_plus')}": (lambda spark, sf_dir, o=o: studies.cover_counts(spark, o)) for o in OPTIONS}
+    return found | {k: f for k, (f, _) in surface.registered().items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    out = {f"bgp_{k}": bgp.SQL[k] for k in bgp.QUERIES}
+    for name in queries():
+        if name.startswith("bgp_w") and name not in out:
+            out[name] = bgp.SQL[name.split("_")[1]]
+        if name.startswith("cover_counts_"):
+            out[name] = studies.cover_counts_sql(name.removeprefix("cover_counts_").upper().replace("_PLUS", "+"))
+    chains = [(o, n, x) for o, c in studies.CHAIN_COUNTS.items() for n, x in enumerate(c, 1)]
+    work = [(k, s, n) for k, c in studies.WORKLOAD_PLANS.items() for s, n in c.items()]
+    out |= {
+        "triples_core": _TRIPLES,
+        "predicate_histogram": f"SELECT p, count(*) AS n, count(DISTINCT s) AS subjects, count(DISTINCT o) AS objects FROM ({_TRIPLES}) GROUP BY p",
+        "plan_counts_chain": studies.values_sql(chains, "option VARCHAR, n INT, plans BIGINT"),
+        "plan_counts_workload": studies.values_sql(work, "query_id VARCHAR, steps INT, plans BIGINT"),
+        "bounds_table": studies.bounds_sql(),
+        "query_traits": studies.values_sql([(k, *v) for k, v in bgp.TRAITS.items()], "query_id VARCHAR, patterns INT, join_variables INT"),
+        "local_three_way": studies.values_sql([(k,) for k in bgp.LOCAL_THREE_WAY], "query_id VARCHAR"),
+        "local_two_hop": studies.values_sql([(k,) for k in bgp.LOCAL_TWO_HOP], "query_id VARCHAR"),
+    }
+    return out | {k: sql for k, (_, sql) in surface.registered().items() if sql}
