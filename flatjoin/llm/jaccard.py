@@ -66,14 +66,15 @@ def shingle_sets(texts: list[bytes], n: int = SHINGLE) -> tuple[np.ndarray, np.n
 
 
 def sketches(first: np.ndarray, h: np.ndarray, coordinates: int = COORDINATES) -> np.ndarray:
-    """MinHash matrix (text by coordinate) of non-empty sets."""
-    out = np.zeros((len(first) - 1, coordinates), dtype=np.uint32)
+    """MinHash matrix (text by coordinate, 16 bits a value) of non-empty sets."""
+    out = np.zeros((len(first) - 1, coordinates), dtype=np.uint16)
     full = np.flatnonzero(np.diff(first) > 0)
     if not len(full):
         return out
     odd = mix(np.arange(1, coordinates + 1, dtype=np.uint64)) | np.uint64(1)
     for j in range(coordinates):
-        out[full, j] = np.minimum.reduceat((h * odd[j]) >> np.uint64(32), first[:-1][full]).astype(np.uint32)
+        # The low bits of the least value: two different minima agree once in 65536.
+        out[full, j] = (np.minimum.reduceat((h * odd[j]) >> np.uint64(16), first[:-1][full]) & np.uint64(0xFFFF)).astype(np.uint16)
     return out
 
 
@@ -135,7 +136,7 @@ def _split(nodes: DataFrame, similarity: float, runs: int | None) -> DataFrame:
             if not batch.num_rows:
                 continue
             rep = np.asarray(batch.column(0))
-            sketch = np.frombuffer(b"".join(batch.column(1).to_pylist()), dtype=np.uint32).reshape(-1, COORDINATES)
+            sketch = np.frombuffer(b"".join(batch.column(1).to_pylist()), dtype=np.uint16).reshape(-1, COORDINATES)
             paths, reps = [], []
             if runs:
                 for root, chosen in zip(roots, picks(roots, share)):
@@ -185,7 +186,7 @@ def _brute(nodes: DataFrame, loose: float) -> DataFrame:
         import pyarrow as pa
 
         rep = np.asarray(table.column("rep"))
-        m = np.frombuffer(b"".join(table.column("sketch").to_pylist()), dtype=np.uint32).reshape(-1, COORDINATES)
+        m = np.frombuffer(b"".join(table.column("sketch").to_pylist()), dtype=np.uint16).reshape(-1, COORDINATES)
         side = np.asarray(table.column("side"))
         order = np.lexsort((rep,))
         rep, m, side = rep[order], m[order], side[order]
@@ -226,7 +227,7 @@ def candidate_groups(reps: DataFrame, similarity: float, recall: float, depth: i
     paths = written(_split(reps, similarity, runs_for(recall, depth)), "paths")
     edges = []
     for level in range(depth + 1):
-        counts = paths.groupBy("path").agg(F.count("*").alias("n"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("who")).where("n > 1")
+        counts = paths.groupBy("path").agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("rep")).alias("who")).where("n > 1")
         # Nodes with the same documents are one node.
         kept = counts.groupBy("n", "who").agg(F.min("path").alias("path"))
         kept = written(kept.select("path", "n"), "nodes")
@@ -253,9 +254,7 @@ def _exact(groups: DataFrame, similarity: float) -> DataFrame:
     def compare(table):
         import pyarrow as pa
 
-        rep = np.asarray(table.column("rep"))
-        order = np.argsort(rep, kind="stable")
-        rep = rep[order]
+        rep, order = np.unique(np.asarray(table.column("rep")), return_index=True)  # repeated rows come once
         side = np.asarray(table.column("side"))[order]
         copies = np.asarray(table.column("copies")).astype(np.int64)[order]
         raw = table.column("hashes").to_pylist()
@@ -318,8 +317,8 @@ def similarity_classes(
             )
 
     total = members.groupBy("component").agg(F.count("*").alias("members"), F.sum("n").alias("shingles"))
-    texts = keyed(docs).join(members.hint("shuffle_hash"), ["key", "tie"]).select("rep", "component", "copies", "text").dropDuplicates(["rep"])
-    texts = texts.join(total, "component")
+    members = members.drop("n").join(total, "component")  # before the texts come: they move once
+    texts = keyed(docs).join(members.hint("shuffle_hash"), ["key", "tie"]).select("rep", "component", "copies", "text", "members", "shingles")
     texts = blocked(texts, F.greatest(F.ceil(F.col("members") / limit), F.ceil(F.col("shingles") / block_shingles)))
     loaded = texts.select("rep", "component", "copies", "cell", "side", "text").mapInArrow(
         load, "rep bigint, component bigint, copies bigint, cell int, side int, hashes binary"
