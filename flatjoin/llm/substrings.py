@@ -28,6 +28,7 @@ keep everything; an empty table gives an empty table; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+import zlib
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -115,8 +116,14 @@ class FingerprintIndex:
 
 def _keyed(docs: DataFrame, groups: int) -> DataFrame:
     doc_id = F.col("doc_id").cast("bigint")
-    chosen = docs.select(F.pmod(F.xxhash64(doc_id), F.lit(groups)).cast("int").alias("grp"), doc_id.alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return chosen
+    key = F.coalesce(doc_id, F.lit(LAST_ID)).cast("string").cast("binary")
+    return docs.select((F.crc32(key) % groups).cast("int").alias("grp"), doc_id.alias("doc_id"), F.col("text").cast("string").alias("text"))
+
+
+def _group_of(docs: np.ndarray, groups: int) -> np.ndarray:
+    """The group of each id, as ``_keyed`` deals them."""
+    distinct, back = np.unique(docs, return_inverse=True)
+    return np.array([zlib.crc32(str(d).encode()) % groups for d in distinct.tolist()], dtype=np.int32)[back]
 
 
 def _fingerprints(keyed: DataFrame, index: FingerprintIndex) -> DataFrame:
@@ -157,9 +164,24 @@ def _fingerprints(keyed: DataFrame, index: FingerprintIndex) -> DataFrame:
     return keyed.select("doc_id", "text").mapInArrow(scan, RUN_SCHEMA)
 
 
+CONTESTED_SCHEMA = "grp int, docs binary, counts binary, hashes binary"
+
+
+def _by_group(h: np.ndarray, d: np.ndarray, groups: int):
+    """(hash, document) pairs packed to one row for each group of documents."""
+    g = _group_of(d, groups)
+    order = np.lexsort((h, d, g))
+    h, d, g = h[order], d[order], g[order]
+    columns: list[list] = [[], [], [], []]
+    for a, b in zip(*_cut(g)):
+        p, q = _cut(d[a:b])
+        for c, x in zip(columns, (int(g[a]), d[a:b][p].tobytes(), (q - p).astype(np.uint32).tobytes(), h[a:b].tobytes())):
+            c.append(x)
+    return _rows(columns, CONTESTED_SCHEMA)
+
+
 def _contested(entries: DataFrame, groups: int) -> DataFrame:
-    """(grp, doc_id, contested hashes) of every document with an anchor seen elsewhere too."""
-    schema = "doc_id bigint, hashes binary"
+    """Documents with their contested hashes: those seen in another document or place too."""
 
     def merge(table):
         import pyarrow as pa
@@ -171,24 +193,17 @@ def _contested(entries: DataFrame, groups: int) -> DataFrame:
         hit = np.zeros(len(h), dtype=bool)
         hit[1:] = h[1:] == h[:-1]
         hit[:-1] |= hit[1:]
-        h, d = h[hit], d[hit]
-        order = np.lexsort((h, d))
-        h, d = h[order], d[order]
-        begin, end = _cut(d)
-        return pa.Table.from_batches([_rows([d[begin], [h[a:b].tobytes() for a, b in zip(begin, end)]], schema)])
+        return pa.Table.from_batches([_by_group(h[hit], d[hit], groups)])
 
     def known(frames):
         for batch in frames:
-            for h, d in zip(batch.column("hashes").to_pylist(), batch.column("docs").to_pylist()):
-                d, h = np.frombuffer(d, np.int64), np.frombuffer(h, np.uint64)
-                order = np.argsort(d, kind="stable")
-                d, h = d[order], h[order]
-                begin, end = _cut(d)
-                yield _rows([d[begin], [h[a:b].tobytes() for a, b in zip(begin, end)]], schema)
+            hashes, docs = batch.column("hashes").to_pylist(), batch.column("docs").to_pylist()
+            for a in range(0, len(hashes), 256):
+                h = np.concatenate([np.frombuffer(x, np.uint64) for x in hashes[a : a + 256]])
+                yield _by_group(h, np.concatenate([np.frombuffer(x, np.int64) for x in docs[a : a + 256]]), groups)
 
-    found = entries.where("bucket >= 0").groupBy("bucket").applyInArrow(merge, schema)
-    found = found.unionByName(entries.where("bucket < 0").select("hashes", "docs").mapInArrow(known, schema))
-    return found.select(F.pmod(F.xxhash64("doc_id"), F.lit(groups)).cast("int").alias("grp"), "doc_id", "hashes")
+    found = entries.where("bucket >= 0").groupBy("bucket").applyInArrow(merge, CONTESTED_SCHEMA)
+    return found.unionByName(entries.where("bucket < 0").select("hashes", "docs").mapInArrow(known, CONTESTED_SCHEMA))
 
 
 def _contested_windows(texts, ids, hashes: dict, index_window: int, anchor: int):
@@ -215,8 +230,11 @@ def _window_keys(words: Words, start: np.ndarray, window: int) -> tuple[np.ndarr
 
 def _by_doc(table) -> dict[int, np.ndarray]:
     out: dict[int, list] = {}
-    for d, x in zip(table.column("doc_id").to_pylist(), table.column("hashes").to_pylist()):
-        out.setdefault(d, []).append(np.frombuffer(x, np.uint64))
+    for docs, counts, hashes in zip(*(table.column(c).to_pylist() for c in ("docs", "counts", "hashes"))):
+        ends = np.cumsum(np.frombuffer(counts, np.uint32))
+        h = np.frombuffer(hashes, np.uint64)
+        for d, a, b in zip(np.frombuffer(docs, np.int64).tolist(), [0, *ends[:-1].tolist()], ends.tolist()):
+            out.setdefault(d, []).append(h[a:b])
     return {d: np.concatenate(x) for d, x in out.items()}
 
 
@@ -305,8 +323,9 @@ def _guard(use, schema: str):
 
 def _remove(keyed: DataFrame, contested: DataFrame, flags: DataFrame, index: FingerprintIndex) -> DataFrame:
     window, anchor, ranges = index.window, index.anchor, index.ranges
-    both = contested.select("grp", "doc_id", "hashes", F.lit(None).cast("int").alias("bucket"), F.lit(None).cast("binary").alias("flags")).unionByName(
-        flags.select("grp", F.lit(None).cast("bigint").alias("doc_id"), F.lit(None).cast("binary").alias("hashes"), "bucket", "flags")
+    none = lambda kind, name: F.lit(None).cast(kind).alias(name)
+    both = contested.select("*", none("int", "bucket"), none("binary", "flags")).unionByName(
+        flags.select("grp", *(none("binary", c) for c in ("docs", "counts", "hashes")), "bucket", "flags")
     )
 
     def strip(left, right):
