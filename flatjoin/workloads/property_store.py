@@ -1,0 +1,55 @@
+"""A vertically partitioned store: one Parquet folder for each property, ``type`` by class."""
+
+from __future__ import annotations
+
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame, SparkSession
+
+from flatjoin.model.query import BgpQuery, TriplePattern, Var
+from flatjoin.operators.execute import compile_plan
+from flatjoin.plans.logical import LogicalPlan
+from flatjoin.plans.physical import Estimates
+from flatjoin.sources.storage import shared_dir
+
+from .triples import CORE, TripleView, bind, collect_stats, estimates_for
+
+
+@dataclass
+class PropertyStore:
+    spark: SparkSession
+    path: str
+    stats: dict[str, tuple[int, int, int]]
+
+    @staticmethod
+    def write(spark: SparkSession, sf_dir: str, properties=CORE) -> PropertyStore:
+        view = TripleView(spark, sf_dir)
+        path = shared_dir(spark, "properties")
+        for p in properties:
+            out = view.property(p).distinct().write
+            (out.partitionBy("o") if p == "type" else out).parquet(f"{path}/{p}")
+        store = PropertyStore(spark, path, {})
+        store.stats = collect_stats(store.triples(properties))
+        return store
+
+    def property(self, p: str) -> DataFrame:
+        return self.spark.read.schema("s string, o string").parquet(f"{self.path}/{p}")
+
+    def triples(self, properties=CORE) -> DataFrame:
+        from pyspark.sql import functions as F
+
+        out = None
+        for p in properties:
+            own = self.property(p).select("s", F.lit(p).alias("p"), "o")
+            out = own if out is None else out.unionByName(own)
+        return out
+
+    def leaf(self, pattern: TriplePattern) -> DataFrame:
+        return bind(self.triples() if isinstance(pattern.p, Var) else self.property(pattern.p.value), pattern)
+
+    def estimates(self, query: BgpQuery) -> Estimates:
+        return estimates_for(query, self.stats)
+
+    def run(self, plan: LogicalPlan, mode: str = "auto", materialize: bool = False) -> DataFrame:
+        patterns = plan.query.patterns
+        return compile_plan(plan, lambda i, placement: self.leaf(patterns[i]), mode, materialize)
