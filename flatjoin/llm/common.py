@@ -7,8 +7,11 @@ import uuid
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Fixed odd multipliers of the rolling hashes (any odd 64-bit numbers would do).
+#: Estimates from here on say that nothing is known.
+UNKNOWN = 1 << 50
 BYTE_BASE = 0x9E3779B97F4A7C15
 WORD_BASE = 0xC2B2AE3D27D4EB4F
 
@@ -18,8 +21,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def estimated_bytes(df: DataFrame) -> int:
-    """Catalyst's size estimate of a plan (file bytes for a scan); no job runs."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    """Catalyst's size estimate of a plan (file bytes for a scan).
+
+    Where it knows none (rows made in the session), the texts are summed by a job.
+    """
+    known = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    if known < UNKNOWN:
+        return known
+    texts = [F.coalesce(F.octet_length(F.col(f"`{c}`")), F.lit(0)) for c, kind in df.dtypes if kind == "string"]
+    return int(df.select(F.sum(functools.reduce(lambda a, b: a + b, texts, F.lit(16).cast("bigint"))).alias("n")).first()["n"] or 0)
 
 
 def parts_for(df: DataFrame, bytes_each: int, least: int = 8, most: int = 200_000) -> int:

@@ -27,7 +27,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, batches_of, estimated_bytes, raw_texts
+from .common import Words, batches_of, raw_texts
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -182,9 +182,7 @@ def _item_rows(benchmark: DataFrame) -> DataFrame:
 
 
 def _small(benchmark: DataFrame, limit: int) -> bool:
-    """Whether the items' texts are below the limit: summed, not estimated, once the file is small enough."""
-    if estimated_bytes(benchmark) > 4 * limit:
-        return False
+    """Whether the items' texts, summed, stay below the limit."""
     size = _item_rows(benchmark).agg(F.sum(F.octet_length("text")).alias("n")).first()["n"]
     return (size or 0) <= limit
 
@@ -229,7 +227,7 @@ def _joined_pairs(docs: DataFrame, benchmark: DataFrame, threshold: float) -> Da
         return run
 
     items = _item_rows(benchmark).groupBy("item_id").agg(F.min("text").alias("text")).mapInArrow(scan(True), schema)
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    rows = docs.select(F.xxhash64(F.col("doc_id").cast("bigint"), F.col("text").cast("string")).alias("row"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
     keyed = rows.select("row", "text").mapInArrow(scan(False), schema)
     used = items.select("length").distinct()
     keyed = keyed.join(F.broadcast(used), "length", "left_semi").select(F.col("id").alias("row"), "length", "h")
@@ -239,7 +237,7 @@ def _joined_pairs(docs: DataFrame, benchmark: DataFrame, threshold: float) -> Da
     shared = (
         keyed.join(items, ["length", "h"])
         .groupBy("row", F.col("id").alias("item_id"))
-        .agg(F.count("*").alias("shared"), F.first("size").cast("bigint").alias("item_shingles"), F.first(need).alias("need"))
+        .agg(F.count_distinct("h").alias("shared"), F.first("size").cast("bigint").alias("item_shingles"), F.first(need).alias("need"))
         .where("shared >= need")
         .join(candidates, ["row", "item_id"], "left_semi")
     )

@@ -28,6 +28,7 @@ keep everything; an empty table gives an empty table; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+import uuid
 import zlib
 from dataclasses import dataclass, field
 
@@ -391,7 +392,7 @@ def ingest(batch: DataFrame, index: FingerprintIndex, store: DataFrame | None =
     never from the store.
     """
     spark = batch.sparkSession
-    run = f"{index.path}/run-{len(index.runs):05d}"
+    run = f"{index.path}/run-{uuid.uuid4().hex}"
     groups = parts_for(batch, group_bytes)
     keyed = _keyed(batch, groups)
     _fingerprints(keyed, index).repartition(index.ranges, "bucket").sortWithinPartitions("bucket").write.option("compression", "zstd").parquet(run)
@@ -426,7 +427,7 @@ def compact(spark: SparkSession, index: FingerprintIndex) -> None:
         order = np.lexsort((d, h))
         return pa.Table.from_batches([_rows([[table.column("bucket")[0].as_py()], [0], [h[order].tobytes()], [d[order].tobytes()]], RUN_SCHEMA)])
 
-    path = f"{index.path}/compact-{len(index.runs):05d}"
+    path = f"{index.path}/compact-{uuid.uuid4().hex}"
     index.read(spark).groupBy("bucket").applyInArrow(merge, RUN_SCHEMA).write.option("compression", "zstd").parquet(path)
     index.runs[:] = [path]
 
