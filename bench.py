@@ -30,7 +30,7 @@ def main() -> None:
     from flatjoin.workloads import bgp, studies
     from flatjoin.workloads.property_store import PropertyStore
 
-    began = time.monotonic()
+    began = time.monotonic()  # planning is not timed, running is
     store = PropertyStore.write(spark, sf_dir)
     load = time.monotonic() - began
     seconds: dict[str, float] = {}
@@ -40,9 +40,8 @@ def main() -> None:
 
     def timed(name: str, family: str) -> float:
         plan = studies.family_plan(family, bgp.QUERIES[name], store.estimates(bgp.QUERIES[name]))
-        df = store.run(plan, "auto", materialize=family == "job_per_join")
         start = time.monotonic()
-        n = df.count()
+        n = store.run(plan, "auto", materialize=family == "job_per_join").count()
         took = time.monotonic() - start
         if rows.setdefault(name, n) != n:
             raise AssertionError(f"{name} under {family}: {n} rows, {rows[name]} before")
