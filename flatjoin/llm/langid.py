@@ -33,7 +33,7 @@ SAMPLE_DOCS = 400
 MAX_LANGS = 64
 CODEPOINTS = 0x110000
 #: Rejection: nats per symbol above the language's mean, at least; and deviations for short texts.
-REJECT_NATS, REJECT_DEVIATIONS = 1.6, 6.0
+REJECT_NATS, REJECT_DEVIATIONS = 2.0, 6.0
 SCHEMA = "doc_id bigint, held_out boolean, lang_pred string, score double, entropy double, rejected boolean"
 
 
