@@ -6,6 +6,7 @@ threshold's share of the item must hold one of them (``size - required + 1``, wh
 partition's sizes fix what is required), so the search loses no item however long the
 document is. Documents holding a signature hash are verified by exact containment of the
 item's distinct shingles (64-bit hashes; ``exact_containment`` gives the words' own count).
+A text with fewer shingles than the least item of a partition needs skips the partition.
 
 Words: runs of ASCII letters, digits, ``_`` and non-ASCII characters of the lower-cased text.
 
@@ -14,9 +15,10 @@ The benchmark's signatures and shingles go to every task only while their size s
 
 Defined cases: null and short texts: an item or document under five words has no shingle and
 never matches, except that an item of one to four words is one shingle of its own length;
-an item without words never matches; repeated rows of documents give repeated rows, items
-with equal ids are one; empty tables give empty results; other columns are kept by
-``decontaminate`` and ignored by ``contamination``.
+an item without words never matches; repeated rows of documents give repeated rows,
+repeated items (id and text) are one, and an id's several texts are items each; items with
+null ids have no pairs, but ``decontaminate`` searches them too; empty tables give empty
+results; other columns are kept by ``decontaminate`` and ignored by ``contamination``.
 """
 
 from __future__ import annotations
@@ -53,17 +55,15 @@ def shingle_words(texts: list[bytes]) -> Words:
 
 
 class ItemIndex:
-    """Signatures of items by size partition, in sorted arrays."""
+    """Items by shingle length and size partition, in sorted arrays; an item is its place in ``items``."""
 
-    def __init__(self, items: dict[int, str], threshold: float = THRESHOLD, n: int = SHINGLE):
+    def __init__(self, items: list[tuple[int | None, str]], threshold: float = THRESHOLD, n: int = SHINGLE):
         self.threshold, self.n = threshold, n
-        self.ids = sorted(items)
-        words = shingle_words([(items[i] or "").encode() for i in self.ids])
+        self.ids = [i for i, _ in items]
+        words = shingle_words([(t or "").encode() for _, t in items])
         self.sizes: dict[int, int] = {}
-        #: (shingle length, size partition) -> items
-        self.partitions: dict[tuple[int, int], list[int]] = {}
-        sign_hash, sign_item, all_hash, all_item, lengths = [], [], [], [], []
-        for k, item in enumerate(self.ids):
+        parts: dict[tuple[int, int], list[list[np.ndarray]]] = {}
+        for k in range(len(items)):
             a, b = words.first[k], words.first[k + 1]
             if a == b:
                 continue
@@ -71,39 +71,43 @@ class ItemIndex:
             hashes = _shingles(words, a, b, length)
             distinct = np.unique(hashes)
             size = len(distinct)
-            part = size.bit_length()
-            self.partitions.setdefault((length, part), []).append(item)
-            self.sizes[item] = size
+            self.sizes[k] = size
             # Within a partition (sizes 2**(part-1) .. 2**part - 1) the item's own size sets the depth.
             depth = size - required(size, threshold) + 1
-            sign_hash.append(distinct[:depth])
-            sign_item.append(np.full(depth, item))
-            all_hash.append(distinct)
-            all_item.append(np.full(size, item))
-            lengths.append(length)
-        self.lengths = sorted(set(lengths))
-        self.signature, self.signature_item = _sorted_pairs(sign_hash, sign_item)
-        self.filter = np.unique(self.signature)
-        self.all, self.all_item = _sorted_pairs(all_hash, all_item)
+            part = parts.setdefault((length, size.bit_length()), [[], [], [], []])
+            for column, x in zip(part, (distinct[:depth], np.full(depth, k), distinct, np.full(size, k)), strict=True):
+                column.append(x)
+        self.lengths = sorted({length for length, _ in parts})
+        #: shingle length -> (shingles a text needs at least, signatures, shingles) of each partition by size
+        self.partitions: dict[int, list[tuple]] = {x: [] for x in self.lengths}
+        for (length, part), (sign, sign_item, every, every_item) in sorted(parts.items()):
+            least = required(1 << (part - 1), threshold)
+            self.partitions[length].append((least, _sorted_pairs(sign, sign_item), _sorted_pairs(every, every_item)))
+        self.filter = {x: np.unique(np.concatenate([sign[0] for _, sign, _ in self.partitions[x]])) for x in self.lengths}
 
     def search(self, words: Words) -> list[tuple[int, int, int]]:
         """(text number, item, shared shingles) of the texts that contain items."""
         hits = []
         for length in self.lengths:
             start, h = words.windows(length)
-            at = np.minimum(np.searchsorted(self.filter, h), len(self.filter) - 1)
-            found = self.filter[at] == h
+            known = self.filter[length]
+            at = np.minimum(np.searchsorted(known, h), len(known) - 1)
+            found = known[at] == h
             if not found.any():
                 continue
             docs = np.unique(words.doc[start[found]])
             for d in docs:
                 a, b = np.searchsorted(start, [words.first[d], words.first[d + 1]])
                 own = np.unique(h[a:b])
-                candidates = self._items_of(self.signature, self.signature_item, own)
-                shared_items = self._items_of(self.all, self.all_item, own)
-                for item, count in zip(*np.unique(shared_items, return_counts=True)):
-                    if item in candidates and count >= required(self.sizes[int(item)], self.threshold):
-                        hits.append((int(d), int(item), int(count)))
+                for least, signature, every in self.partitions[length]:
+                    if len(own) < least:
+                        break
+                    candidates = self._items_of(*signature, own)
+                    if not len(candidates):
+                        continue
+                    for item, count in zip(*np.unique(self._items_of(*every, own), return_counts=True)):
+                        if item in candidates and count >= required(self.sizes[int(item)], self.threshold):
+                            hits.append((int(d), int(item), int(count)))
         return hits
 
     @staticmethod
@@ -148,22 +152,22 @@ def exact_containment(text: str, item: str, n: int = SHINGLE) -> tuple[int, int]
 def contamination(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
     """(doc_id, item_id, containment, ...) of every document that contains an item."""
     if not _small(benchmark, broadcast_bytes):
-        return _joined_pairs(docs, benchmark, threshold)
-    index = docs.sparkSession.sparkContext.broadcast(_index(benchmark, threshold))
+        return _joined_pairs(docs, _item_rows(benchmark).where("item_id is not null"), threshold).drop("row")
+    index = docs.sparkSession.sparkContext.broadcast(_index(_item_rows(benchmark).where("item_id is not null"), threshold))
 
     def scan(frames):
         import pyarrow as pa
 
         own = index.value
         for batch in batches_of(frames, chars=4 << 20):
-            hits = own.search(shingle_words(raw_texts(batch.column(1)))) if len(own.filter) else []
+            hits = own.search(shingle_words(raw_texts(batch.column(1)))) if own.lengths else []
             if not hits:
                 continue
             ids = batch.column(0)
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array([ids[d].as_py() for d, _, _ in hits], pa.int64()),
-                    pa.array([i for _, i, _ in hits], pa.int64()),
+                    pa.array([own.ids[i] for _, i, _ in hits], pa.int64()),
                     pa.array([c / own.sizes[i] for _, i, c in hits], pa.float64()),
                     pa.array([c for _, _, c in hits], pa.int64()),
                     pa.array([own.sizes[i] for _, i, _ in hits], pa.int64()),
@@ -176,9 +180,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, threshold: float = THRE
 
 
 def _item_rows(benchmark: DataFrame) -> DataFrame:
-    return benchmark.select(F.col("item_id").cast("bigint").alias("item_id"), F.col("text").cast("string").alias("text")).where(
-        "item_id is not null and text is not null"
-    )
+    return benchmark.select(F.col("item_id").cast("bigint").alias("item_id"), F.col("text").cast("string").alias("text")).where("text is not null")
 
 
 def _small(benchmark: DataFrame, limit: int) -> bool:
@@ -187,18 +189,17 @@ def _small(benchmark: DataFrame, limit: int) -> bool:
     return (size or 0) <= limit
 
 
-def _index(benchmark: DataFrame, threshold: float) -> ItemIndex:
-    items: dict[int, str] = {}
-    for r in sorted(_item_rows(benchmark).collect(), key=lambda r: (r["item_id"], r["text"])):
-        items.setdefault(r["item_id"], r["text"])
-    return ItemIndex(items, threshold)
+def _index(items: DataFrame, threshold: float) -> ItemIndex:
+    found = {(r["item_id"], r["text"]) for r in items.collect()}
+    return ItemIndex(sorted(found, key=lambda x: (x[0] is None, x[0] or 0, x[1])), threshold)
 
 
-def _joined_pairs(docs: DataFrame, benchmark: DataFrame, threshold: float) -> DataFrame:
-    """The same search for a benchmark of any size: joins on shingle hashes.
+def _joined_pairs(docs: DataFrame, items: DataFrame, threshold: float) -> DataFrame:
+    """The same search for a benchmark of any size: joins on shingle hashes; ``row`` names the rows of ``docs``.
 
     Items of one to four words are searched with their own shingle length.
     """
+    row = _row(docs)
     schema = "id bigint, length int, h bigint, rank int, size int"
 
     def scan(signature: bool):
@@ -226,30 +227,37 @@ def _joined_pairs(docs: DataFrame, benchmark: DataFrame, threshold: float) -> Da
 
         return run
 
-    items = _item_rows(benchmark).groupBy("item_id").agg(F.min("text").alias("text")).mapInArrow(scan(True), schema)
-    rows = docs.select(F.xxhash64(F.col("doc_id").cast("bigint"), F.col("text").cast("string")).alias("row"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    named = items.select(F.xxhash64("item_id", "text").alias("id"), "item_id", "text").distinct()
+    items = named.select("id", "text").mapInArrow(scan(True), schema)
+    rows = docs.select(row.alias("row"), F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
     keyed = rows.select("row", "text").mapInArrow(scan(False), schema)
     used = items.select("length").distinct()
-    keyed = keyed.join(F.broadcast(used), "length", "left_semi").select(F.col("id").alias("row"), "length", "h")
+    keyed = keyed.join(F.broadcast(used), "length", "left_semi").select(F.col("id").alias("row"), "length", "h", F.col("size").alias("own"))
     need = F.greatest(F.lit(1), F.ceil(F.col("size") * threshold - 1e-9)).cast("int")
-    signed = items.where(F.col("rank") <= F.col("size") - need)
-    candidates = keyed.join(signed, ["length", "h"]).select("row", F.col("id").alias("item_id")).distinct()
+    # Size partitions: a text with fewer shingles than a partition's least item needs is not compared to it.
+    least = F.greatest(F.lit(1), F.ceil(F.expr("shiftleft(1, length(bin(size)) - 1)") * threshold - 1e-9)).alias("least")
+    signed = items.where(F.col("rank") <= F.col("size") - need).select("id", "length", "h", least)
+    candidates = keyed.join(signed, ["length", "h"]).where("own >= least").select("row", "id").distinct()
     shared = (
         keyed.join(items, ["length", "h"])
-        .groupBy("row", F.col("id").alias("item_id"))
+        .groupBy("row", "id")
         .agg(F.count_distinct("h").alias("shared"), F.first("size").cast("bigint").alias("item_shingles"), F.first(need).alias("need"))
         .where("shared >= need")
-        .join(candidates, ["row", "item_id"], "left_semi")
+        .join(candidates, ["row", "id"], "left_semi")
     )
-    return shared.join(rows.select("row", "doc_id"), "row").select(
-        "doc_id", "item_id", (F.col("shared") / F.col("item_shingles")).alias("containment"), "shared", "item_shingles"
+    return shared.join(rows.select("row", "doc_id"), "row").join(named.select("id", "item_id"), "id").select(
+        "row", "doc_id", "item_id", (F.col("shared") / F.col("item_shingles")).alias("containment"), "shared", "item_shingles"
     )
 
 
+def _row(docs: DataFrame):
+    return F.xxhash64(docs["doc_id"].cast("bigint"), docs["text"].cast("string"))
+
+
 def decontaminate(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
-    """``docs`` without the documents that contain an item; rows with null ids are judged too."""
+    """``docs`` without the documents that contain an item; each row is judged by its own text."""
     if _small(benchmark, broadcast_bytes):
-        index = docs.sparkSession.sparkContext.broadcast(_index(benchmark, threshold))
+        index = docs.sparkSession.sparkContext.broadcast(_index(_item_rows(benchmark), threshold))
 
         @F.pandas_udf("boolean")
         def clean(texts):
@@ -259,7 +267,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, threshold: float = THRE
             out = np.ones(len(texts), dtype=bool)
             raw = [x.encode() if isinstance(x, str) else b"" for x in texts]
             at = 0
-            while at < len(raw) and len(own.filter):
+            while at < len(raw) and own.lengths:
                 end, held = at, 0
                 while end < len(raw) and (end == at or held < 4 << 20):
                     held += len(raw[end])
@@ -270,5 +278,5 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, threshold: float = THRE
             return pd.Series(out)
 
         return docs.where(clean(F.col("text").cast("string")))
-    dirty = _joined_pairs(docs, benchmark, threshold).select("doc_id").distinct()
-    return docs.join(dirty, docs["doc_id"].eqNullSafe(dirty["doc_id"]), "left_anti")
+    dirty = _joined_pairs(docs, _item_rows(benchmark), threshold).select("row").distinct()
+    return docs.join(dirty, _row(docs) == dirty["row"], "left_anti")

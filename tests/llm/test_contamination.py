@@ -55,3 +55,29 @@ def test_signature_depth_cannot_miss():
         need = contamination.required(size, 0.8)
         assert need >= 0.8 * size - 1e-6 and need - 1 < 0.8 * size
         assert size - need + 1 > size - need  # any document with `need` shared holds one of the signature
+
+
+@pytest.mark.parametrize("limit", [contamination.BROADCAST_BYTES, 1])
+def test_rows_and_items_are_judged_one_by_one(limit, spark):
+    """Rows that share an id (or its lack) with a dirty one stay; each text of an id and of no id is searched."""
+    first, second, third = (" ".join(f"{c}{i}" for i in range(30)) for c in "abc")
+    items = spark.createDataFrame([(1, first), (1, second), (1, first), (None, third)], "item_id bigint, text string")
+    dirty = [(7, f"x {first} y"), (8, f"x {second} y"), (None, f"x {third} y"), (9, third), (7, f"x {first} y")]
+    clean = [(7, "clean words of a row that shares its id"), (None, "clean words without an id"), (None, None), (8, ""), (8, ""), (5, first[:60])]
+    docs = spark.createDataFrame(dirty + clean, "doc_id bigint, text string")
+    kept = contamination.decontaminate(docs, items, broadcast_bytes=limit)
+    assert sorted(map(str, map(tuple, kept.collect()))) == sorted(map(str, clean))
+    found = contamination.contamination(docs, items, broadcast_bytes=limit)
+    assert sorted((r["doc_id"], r["item_id"], r["shared"], r["item_shingles"]) for r in found.collect()) == [(7, 1, 26, 26), (7, 1, 26, 26), (8, 1, 26, 26)]
+
+
+def test_partitions_lose_nothing_at_their_ends():
+    """Items of every size near the ends of partitions, and texts that hold just the required share."""
+    items = [(n, " ".join(f"n{n}w{i}" for i in range(n + 4))) for n in range(1, 70)]
+    index = contamination.ItemIndex(items)
+    assert [len(x) for x in index.partitions.values()] == [7]  # sizes 1, 2-3, ..., 64-69
+    for k, (n, text) in enumerate(items):
+        need = contamination.required(n, 0.8)
+        own = " ".join(text.split()[: need + 4]).encode()
+        less = " ".join(text.split()[: need + 3]).encode()
+        assert index.search(contamination.shingle_words([own, less])) == [(0, k, need)]
