@@ -7,8 +7,9 @@ packed n-gram keys for each order, with a sorted array of contexts for the back-
 A text gets the language of the lowest cross-entropy per symbol. A text is rejected when its
 cross-entropy exceeds what a calibration part of the sample shows for its length.
 
-Training reads a sample of about ``SAMPLE_DOCS`` labelled rows for each of at most
-``MAX_LANGS`` languages (documented bound, also that of the broadcast model); whole texts.
+Every letter of the sample has its own symbol, and every labelled language its own model.
+Training reads a sample of about ``SAMPLE_DOCS`` labelled rows for each language (documented
+bound; the broadcast model grows with languages times n-grams); whole texts.
 Prediction reads every whole text and nothing but the text.
 
 Defined cases: a null text or one without letters is ``und`` with score 0 and rejected; no
@@ -27,10 +28,10 @@ from pyspark.sql import functions as F
 from .common import batches_of
 
 ORDER = 4
-BITS = 6
-SYMBOLS = 1 << BITS
+BITS = 16  # of a symbol: four fill a key, whose sign then is the first symbol's highest bit
+#: Symbols that the lowest order shares the mass among, at least.
+SYMBOLS = 64
 SAMPLE_DOCS = 400
-MAX_LANGS = 64
 CODEPOINTS = 0x110000
 #: Rejection: nats per symbol above the language's mean, at least; and deviations for short texts.
 REJECT_NATS, REJECT_DEVIATIONS = 2.0, 6.0
@@ -43,15 +44,20 @@ def letter_table() -> np.ndarray:
     return np.fromiter((chr(i).isalpha() for i in range(CODEPOINTS)), dtype=bool, count=CODEPOINTS)
 
 
+@functools.lru_cache(maxsize=1)
+def lower_table() -> np.ndarray:
+    """Lower case of each code point, where that is one code point."""
+    return np.fromiter((ord(c) if len(c := chr(i).lower()) == 1 else i for i in range(CODEPOINTS)), dtype=np.uint32, count=CODEPOINTS)
+
+
 @functools.lru_cache(maxsize=4)
 def symbol_table(alphabet: str) -> np.ndarray:
-    """Symbol of each code point: 0 boundary, 1 another letter, then the alphabet."""
-    table = letter_table().astype(np.uint8)
-    for i, c in enumerate(alphabet):
-        for form in {c, c.upper(), c.title()}:
-            if len(form) == 1:
-                table[ord(form)] = i + 2
-    return table
+    """Symbol of each code point: 0 boundary, 1 a letter that was not learned, then the alphabet."""
+    if len(alphabet) + 2 > 1 << BITS:
+        raise ValueError(f"{len(alphabet)} letters do not fit into symbols of {BITS} bits")
+    own = np.ones(CODEPOINTS, dtype=np.uint16)
+    own[[ord(c) for c in alphabet]] = np.arange(2, len(alphabet) + 2)
+    return np.where(letter_table(), own[lower_table()], np.uint16(0))
 
 
 def fold(points: np.ndarray, table: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -85,7 +91,8 @@ class KneserNey:
             for c in "".join(texts).lower():
                 letters[c] = letters.get(c, 0) + 1
         ranked = sorted((c for c in letters if c.isalpha()), key=lambda c: (-letters[c], c))
-        self.alphabet = "".join(ranked[: SYMBOLS - 2])
+        self.alphabet = "".join(ranked)
+        self.base = 1.0 / max(SYMBOLS, len(ranked) + 2)
         # keys[n], probs[n] by order; contexts[n], weights[n] by the order of the n-gram.
         self.keys: dict[int, np.ndarray] = {}
         self.probs: dict[int, np.ndarray] = {}
@@ -126,7 +133,7 @@ class KneserNey:
     def _values(self, code: np.ndarray, n: int, width: int) -> np.ndarray:
         """Probabilities of n-grams of order n, seen or not."""
         if n == 0:
-            return np.full((len(code), width), 1.0 / SYMBOLS)
+            return np.full((len(code), width), self.base)
         keys = self.keys[n]
         at = np.minimum(np.searchsorted(keys, code), max(0, len(keys) - 1))
         found = keys[at] == code if len(keys) else np.zeros(len(code), dtype=bool)
@@ -169,12 +176,12 @@ class KneserNey:
         for j, lang in enumerate(self.langs):
             texts = [t for t in held.get(lang, []) if t]
             if not texts:
-                self.means[j] = math.log(SYMBOLS)
+                self.means[j] = -math.log(self.base)
                 continue
             count, _, total = self.sums(texts)
             used = count > 0
             if not used.any():
-                self.means[j] = math.log(SYMBOLS)
+                self.means[j] = -math.log(self.base)
                 continue
             self.means[j] = float(-total[used, j].sum() / count[used].sum())
             each = -total[used, j] / count[used]
@@ -213,7 +220,7 @@ def held_out(id_col: str = "doc_id"):
     return F.crc32(F.col(id_col).cast("string").cast("binary")) % 4 == 2
 
 
-def train(df: DataFrame, sample_docs: int = SAMPLE_DOCS, max_langs: int = MAX_LANGS, lang_col: str = "lang") -> KneserNey | None:
+def train(df: DataFrame, sample_docs: int = SAMPLE_DOCS, lang_col: str = "lang") -> KneserNey | None:
     """Model of the labelled rows that are not held out; None where there are none.
 
     Rows are drawn by a hash of their id, in each language at the rate that gives about
@@ -222,7 +229,7 @@ def train(df: DataFrame, sample_docs: int = SAMPLE_DOCS, max_langs: int = MAX_LA
     labelled = df.select(
         F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang")
     ).where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & ~held_out())
-    counts = labelled.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_langs).collect()
+    counts = labelled.groupBy("lang").count().orderBy(F.desc("count"), "lang").collect()
     if not counts:
         return None
     place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20))

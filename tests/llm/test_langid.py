@@ -78,3 +78,30 @@ def test_without_labels(empty, messy):
     bare = messy.withColumn("lang", F.lit(None).cast("string"))
     assert langid.train(bare) is None and langid.train(empty) is None
     assert {r["lang_pred"] for r in langid.identify(messy, None).collect()} == {"und"}
+
+
+def test_every_learned_letter_has_its_own_symbol():
+    """Scripts of far more letters than one alphabet, which differ in their letters alone."""
+    starts = {"latin": 0x61, "greek": 0x3B1, "cyrillic": 0x430, "thai": 0xE01, "han": 0x4E00, "other han": 0x6E00}
+    samples = {x: ["".join(chr(a + (i * 7 + k) % (24 if a < 0x4E00 else 3000)) for i in range(4000)) for k in range(3)] for x, a in starts.items()}
+    model = langid.KneserNey(samples)
+    letters = sorted({c for texts in samples.values() for t in texts for c in t if c.isalpha()})
+    assert len(letters) > 6000 and len(set(model.symbols(["".join(letters)])[0].tolist())) == len(letters) + 1
+    for x, texts in samples.items():
+        lang, score, _, _ = model.judge([texts[1][50:90]])[0]
+        assert lang == x and score > 0.9
+    code = langid.codes(*model.symbols(["ab"]), 2)[0]
+    grams = (int(code[0] >> langid.BITS) << langid.BITS) | np.arange(len(letters) + 2)
+    assert np.allclose(model._values(grams, 2, len(samples)).sum(axis=0), 1.0)
+
+
+def test_every_labelled_language_is_learned(spark):
+    rows = [(i * 80 + k, f"{chr(0x4E00 + k) * 3} " * 20, f"l{k}") for k in range(80) for i in range(6)]
+    model = langid.train(spark.createDataFrame(rows, "doc_id bigint, text string, lang string"))
+    assert len(model.langs) == 80
+
+
+def test_folding_keeps_letters_apart():
+    model = langid.KneserNey({"x": ["iisıſs σς"] * 2}, order=2)
+    symbols = lambda t: model.symbols([t])[0].tolist()
+    assert symbols("ISΣ") == symbols("isσ") and symbols("i") != symbols("ı") and symbols("s") != symbols("ſ")
