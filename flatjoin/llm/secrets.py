@@ -3,8 +3,9 @@
 Base spans (assignments, access identifiers, long hexadecimal runs) are always reported. On
 top, the parts of multipart credentials are collected: identifiers, secret-like strings
 and endpoints. An interval join inside each scope (a paragraph) links a secret-like string
-to the nearest identifier and endpoint within ``reach`` code points; a weak candidate that
-meets no complementary part is not reported. Each text is read whole.
+to the nearest identifier and endpoint; a weak candidate that meets no complementary part is
+not reported. The scan and the redaction join over the whole scope, unless the caller sets a
+``reach`` in code points. Each text is read whole.
 
 Defined cases: a null text is empty; a null id stays null; repeated rows give repeated rows;
 an empty table gives an empty table; other columns are ignored by the scan and kept by
@@ -37,7 +38,7 @@ IDENTIFIER = re.compile(
     re.IGNORECASE | re.ASCII,
 )
 ENDPOINT = re.compile(r"(?:[a-z][a-z0-9+.-]{1,15}://|(?<![\w.-])(?:[a-z0-9-]+\.)+(?:amazonaws|azure|googleapis)\.)[^\s\"'<>]+")
-WEAK = re.compile(r"(?<![A-Za-z0-9/+])[A-Za-z0-9/+]{32,128}={0,2}(?![A-Za-z0-9/+=])")
+WEAK = re.compile(r"(?<![A-Za-z0-9/+])[A-Za-z0-9/+]{32,}={0,2}(?![A-Za-z0-9/+=])")
 SCOPE = re.compile(r"\n\s*\n")
 KINDS = ("assign", "access", "hex", "identifier", "weak", "endpoint")
 REACH = 400
@@ -66,10 +67,10 @@ def entropy(value: str) -> float:
     return -sum(k / n * math.log2(k / n) for k in Counter(value).values())
 
 
-def _nearest(at: int, scope: int, points: list[tuple[int, int]], reach: int) -> int | None:
-    """Nearest of the sorted (scope, position) points in the same scope within reach."""
-    low = bisect_left(points, (scope, at - reach))
-    high = bisect_right(points, (scope, at + reach))
+def _nearest(at: int, scope: int, points: list[tuple[int, int]], reach: int | None) -> int | None:
+    """Nearest of the sorted (scope, position) points in the same scope, within reach if one is set."""
+    low = bisect_left(points, (scope, -math.inf if reach is None else at - reach))
+    high = bisect_right(points, (scope, math.inf if reach is None else at + reach))
     if low == high:
         return None
     mid = bisect_left(points, (scope, at))
@@ -78,12 +79,12 @@ def _nearest(at: int, scope: int, points: list[tuple[int, int]], reach: int) ->
 
 
 def linked_spans(
-    text: str, base: list[tuple[int, int, int]], reach: int = REACH
+    text: str, base: list[tuple[int, int, int]], reach: int | None = REACH
 ) -> tuple[list[tuple[int, int, int]], list[tuple[int, int | None, int | None]]]:
     """Added spans, and the credentials as (secret, identifier, endpoint) starts."""
     ids = [(s, 1, e) for s, k, e in base if k == 1]
     named = [(m.start(), 3, m.end()) for m in IDENTIFIER.finditer(text)] if ("=" in text or ":" in text) else []
-    ends = [(m.start(), 5, m.end()) for m in ENDPOINT.finditer(text)] if ("://" in text or "amazonaws" in text or "googleapis" in text) else []
+    ends = [(m.start(), 5, m.end()) for m in ENDPOINT.finditer(text)] if ("://" in text or "amazonaws" in text or "azure" in text or "googleapis" in text) else []
     if not (ids or named or ends):
         return [], []
     cuts = [m.start() for m in SCOPE.finditer(text)]
@@ -125,13 +126,13 @@ def _joined(spans) -> str:
     return ",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e in spans)
 
 
-def all_spans(text: str, reach: int = REACH):
+def all_spans(text: str, reach: int | None = REACH):
     base = base_spans(text)
     added, links = linked_spans(text, base, reach)
     return base, sorted([*base, *added]), links
 
 
-def scan_secrets(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = REACH) -> DataFrame:
+def scan_secrets(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int | None = None) -> DataFrame:
     """One row per input row with counts, digests, spans and linked credentials; no shuffle."""
 
     def scan(frames):
@@ -161,7 +162,7 @@ def scan_secrets(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return chosen.mapInArrow(scan, SCHEMA)
 
 
-def redacted(text: str | None, mark: str = "<SECRET>", reach: int = REACH) -> str | None:
+def redacted(text: str | None, mark: str = "<SECRET>", reach: int | None = None) -> str | None:
     """The text with each reported span (endpoints and names stay) replaced by ``mark``."""
     if not text:
         return text
@@ -176,7 +177,7 @@ def redacted(text: str | None, mark: str = "<SECRET>", reach: int = REACH) -> st
     return "".join([*out, text[at:]]) if out else text
 
 
-def redact(df: DataFrame, text_col: str = "text", mark: str = "<SECRET>", reach: int = REACH) -> DataFrame:
+def redact(df: DataFrame, text_col: str = "text", mark: str = "<SECRET>", reach: int | None = None) -> DataFrame:
     """``df`` with the secrets of ``text_col`` masked; all rows and columns stay."""
 
     @F.pandas_udf("string")
