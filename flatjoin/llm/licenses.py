@@ -14,6 +14,7 @@ alphabet; repeated rows stay; other columns are ignored.
 from __future__ import annotations
 
 import functools
+import math
 import re
 
 from pyspark.sql import Column, DataFrame
@@ -53,7 +54,8 @@ def template_bigrams(text: str) -> list[str]:
 def bounds(size: int, threshold: float) -> tuple[int, int]:
     """Bigram counts that can reach the threshold against a template of this size."""
     low, high = size * threshold / (2 - threshold), size * (2 - threshold) / threshold
-    return max(1, int(-(-low // 1))), int(high)
+    # Units at the threshold itself count, so rounding must not narrow the bounds.
+    return max(1, math.ceil(low - 1e-9)), math.floor(high + 1e-9)
 
 
 def telling_words(grams: dict[str, list[str]], threshold: float) -> list[str]:

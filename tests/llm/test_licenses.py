@@ -46,3 +46,16 @@ def test_given_documents(documents, empty):
     got = {r["doc_id"]: tuple(r)[1:] for r in licenses.scan_licenses(documents).collect()}
     assert got == {r["doc_id"]: brute(r["text"]) for r in documents.collect()}
     assert licenses.scan_licenses(empty).collect() == []
+
+
+def test_units_at_the_threshold_itself(spark):
+    texts = ["Code is released under the MIT License", "This file is licensed under CC BY-NC 4.0"]
+    found = licenses.scan_licenses(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"))
+    got = {r["doc_id"]: tuple(r)[1:] for r in found.collect()}
+    assert got == {i: brute(t) for i, t in enumerate(texts)} and all(r[1] for r in got.values())
+
+
+def test_bounds_hold_every_size_that_can_reach_the_threshold():
+    for size in range(1, 200):  # 2 * min / (size + n) >= 4 / 5, in whole numbers
+        able = [n for n in range(1, 3 * size) if 10 * min(size, n) >= 4 * (size + n)]
+        assert licenses.bounds(size, 0.8) == (able[0], able[-1])
