@@ -190,7 +190,7 @@ def _brute(nodes: DataFrame, loose: float) -> DataFrame:
         order = np.lexsort((rep,))
         rep, m, side = rep[order], m[order], side[order]
         parent = list(range(len(rep)))
-        crossing = side.min() != side.max()
+        crossing = side[0] >= 0
         edges = []
         for i in range(len(rep) - 1):
             same = np.flatnonzero((m[i + 1 :] == m[i]).sum(axis=1) >= least) + i + 1
@@ -205,7 +205,8 @@ def _brute(nodes: DataFrame, loose: float) -> DataFrame:
 
 
 def blocked(rows: DataFrame, blocks) -> DataFrame:
-    """Rows dealt to pairs of blocks: ``cell`` names a pair, ``side`` the row's end of it.
+    """Rows dealt to pairs of blocks: ``cell`` names a pair, ``side`` the row's end of it
+    (-1 in the pair of a block with itself).
 
     Every two rows of a group meet in one cell at least; a row goes to as many cells as its
     group has blocks.
@@ -216,7 +217,7 @@ def blocked(rows: DataFrame, blocks) -> DataFrame:
     other = F.explode(F.sequence(F.lit(0), F.col("_b") - 1)).alias("_other")
     rows = rows.select(*rows.columns, other)
     cell = F.least("_own", "_other") * F.col("_b") + F.greatest("_own", "_other")
-    side = F.when(F.col("_own") < F.col("_other"), 0).when(F.col("_own") > F.col("_other"), 1).otherwise(0)
+    side = F.when(F.col("_own") < F.col("_other"), 0).when(F.col("_own") > F.col("_other"), 1).otherwise(-1)
     return rows.withColumn("cell", cell.cast("int")).withColumn("side", side.cast("int")).drop("_b", "_own", "_other")
 
 
@@ -279,7 +280,7 @@ def _exact(groups: DataFrame, similarity: float) -> DataFrame:
         # J >= s in whole numbers, safe against rounding of s
         hit = shared >= similarity * union - 1e-6
         np.fill_diagonal(hit, False)
-        if side.min() != side.max():
+        if side[0] >= 0:  # two blocks, of which one may be empty
             hit &= side[:, None] != side[None, :]
         left, right = np.nonzero(np.triu(hit))
         tree = forest(n, left, right)

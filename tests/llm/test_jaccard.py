@@ -100,3 +100,12 @@ def test_components(spark):
     edges = [(i, i + 1) for i in range(0, 60)] + [(100, 101), (101, 102), (100, 102), (7, 7), (200, 5)]
     got = {(r["node"], r["component"]) for r in components(spark.createDataFrame(edges, "a bigint, b bigint")).collect()}
     assert got == {(i, 0) for i in [*range(61), 200]} | {(i, 100) for i in (100, 101, 102)}
+
+
+def test_a_pair_with_an_empty_block_counts_nothing_again(spark):
+    """Two near copies in more blocks than rows: in some runs of words they share a block."""
+    for k in range(6):
+        words = [f"k{k}w{i}" for i in range(300)]
+        rows = [(1, " ".join(words)), (2, " ".join([*words, "more"]))]
+        found = jaccard.similarity_classes(spark.createDataFrame(rows, "doc_id bigint, text string"), block_shingles=300)
+        assert [r["n_links"] for r in found.collect()] == [1, 1]
