@@ -1,7 +1,8 @@
 """Headline queries at ``$BENCH_SF_DIR`` on ``local[$BENCH_CPUS]``; prints one JSON line.
 
-The store's properties are written once before the clock starts, as a store is; each query
-then reads them, so plan families differ only in their plans.
+The three-way store is written once before the clock starts, as a store is; every family reads
+it, so families differ only in their plans. A figure is the median of ``RUNS`` runs; finding a
+plan is not timed, making and running it is.
 """
 
 from __future__ import annotations
@@ -9,6 +10,11 @@ from __future__ import annotations
 import json
 import os
 import time
+from statistics import median
+
+PLANNED = ("flat", "bushy", "linear")
+SYSTEMS = ("k_hop", "indexed", "sql")  # one run each: orders of magnitude, not per cents
+RUNS = 3
 
 
 def main() -> None:
@@ -27,44 +33,55 @@ def main() -> None:
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    from flatjoin.workloads import bgp, studies
-    from flatjoin.workloads.property_store import PropertyStore
+    from flatjoin.operators.execute import star_settings
+    from flatjoin.plans.physical import group_jobs, translate
+    from flatjoin.workloads import bgp
+    from flatjoin.workloads.workbench import Workbench, run_measures
 
-    began = time.monotonic()  # planning is not timed, running is
-    store = PropertyStore.write(spark, sf_dir)
+    began = time.monotonic()
+    bench = Workbench(spark, sf_dir)
     load = time.monotonic() - began
     seconds: dict[str, float] = {}
     rows: dict[str, int] = {}
-    families: dict[str, float] = {}
+    shuffled: dict[str, int] = {}
     jobs: dict[str, str] = {}
 
-    def timed(name: str, family: str) -> float:
-        plan = studies.family_plan(family, bgp.QUERIES[name], store.estimates(bgp.QUERIES[name]))
-        start = time.monotonic()
-        n = store.run(plan, "auto", materialize=family == "job_per_join").count()
-        took = time.monotonic() - start
-        if rows.setdefault(name, n) != n:
-            raise AssertionError(f"{name} under {family}: {n} rows, {rows[name]} before")
-        if family == "flat":
-            from flatjoin.plans.physical import group_jobs, translate
-
-            jobs[name] = group_jobs(translate(plan)).label
-        return took
+    def timed(name: str, family: str, runs: int = RUNS) -> float:
+        if family in PLANNED:
+            jobs[f"{name}_{family}"] = group_jobs(translate(bench.plan(name, family))).label
+        took = []
+        for _ in range(runs):
+            start = time.monotonic()
+            measured = run_measures(bench.run(name, family))
+            took.append(time.monotonic() - start)
+            n = measured["rows"]
+            if rows.setdefault(name, n) != n:
+                raise AssertionError(f"{name} under {family}: {n} rows, {rows[name]} before")
+        shuffled[family] = shuffled.get(family, 0) + int(measured["shuffle_bytes"])
+        return round(median(took), 3)
 
-    timed("w03", "flat")  # warm-up
-    for name in bgp.TRAITS:
-        seconds[name] = round(timed(name, "flat"), 3)
-    for family in ("bushy", "linear", "job_per_join"):
-        for name in ("w05", "w08", "w09", "w10", "w12"):
-            families[f"{name}_{family}"] = round(timed(name, family), 3)
+    with star_settings(spark):
+        for family in PLANNED:  # warm-up
+            timed("w03", family, 1)
+        shuffled.clear()
+        for name in bgp.TRAITS:
+            for family in PLANNED:
+                seconds[name if family == "flat" else f"{name}_{family}"] = timed(name, family)
+        for family in SYSTEMS:
+            for name in bgp.TRAITS:
+                seconds[f"{name}_{family}"] = timed(name, family, 1)
+    total = {f: round(sum(seconds[name if f == "flat" else f"{name}_{f}"] for name in bgp.TRAITS), 3) for f in (*PLANNED, *SYSTEMS)}
     print(
         json.dumps(
             {
                 "metric": "workload_flat_seconds",
-                "value": round(sum(seconds.values()), 3),
+                "value": total["flat"],
                 "unit": "sec",
-                "queries": {**seconds, **families},
+                "queries": seconds,
                 "sf": sf_dir.rstrip("/").rsplit("sf", 1)[-1],
+                "totals": total,
+                "speedup_of_flat": {f: round(t / total["flat"], 2) for f, t in total.items()},
+                "shuffle_bytes": shuffled,
                 "rows": rows,
                 "jobs": jobs,
                 "load_seconds": round(load, 3),

@@ -1,15 +1,21 @@
 """Logical plans as DataFrames: star joins, plan compilation and the query engine.
 
-Spark joins two inputs at a time. A star on attributes A hash-partitions every input once on
-A and chains inner joins: the output stays partitioned on A, so k inputs cost k exchanges and
-none between. Inputs that share more than A compare all shared columns; for that Spark must
-accept a partitioning on A alone (``spark.sql.requireAllClusterKeysForCoPartition``).
+Spark joins two inputs at a time. A star on attributes A chains inner joins over inputs that
+are hash-partitioned on A: the output stays partitioned on A, so k inputs cost at most k
+exchanges and none between. Inputs that share more than A compare all shared columns; for that
+Spark must accept a partitioning on A alone (``spark.sql.requireAllClusterKeysForCoPartition``,
+a run-time setting; ``star_settings`` restores it).
+
+Answers are sets. What a projection leaves is made distinct early where that shrinks it, on the
+exchange that the next star needs anyway; the root is made distinct only if something was
+projected away.
 """
 
 from __future__ import annotations
 
 import re
 from collections.abc import Callable
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -27,33 +33,81 @@ COPARTITION = "spark.sql.requireAllClusterKeysForCoPartition"
 Leaf = Callable[[int, str], DataFrame]
 
 
-def star_join(inputs: list[DataFrame], attributes: list[str], mode: str = "auto", partitions: int | None = None) -> DataFrame:
-    """Natural n-ary inner join of inputs that all have ``attributes``."""
+@contextmanager
+def star_settings(spark: SparkSession):
+    """Within: stars on A need no second exchange for further shared columns. Restored after."""
+    before = spark.conf.get(COPARTITION, "true")
+    spark.conf.set(COPARTITION, "false")
+    try:
+        yield spark
+    finally:
+        spark.conf.set(COPARTITION, before)
+
+
+def star_order(columns: list[list[str]], attributes: list[str], sizes: list[float]) -> list[int]:
+    """Positions of inputs in join order: the largest streams, the others ascend by size.
+
+    The first pair should share the star's attributes alone, so that the chain's partitioning
+    is the one that every later input can meet.
+    """
+    order = sorted(range(len(columns)), key=lambda k: (-sizes[k], k))
+    big, rest = order[0], sorted(order[1:], key=lambda k: (sizes[k], k))
+    plain = [k for k in rest if set(columns[k]) & set(columns[big]) == set(attributes)]
+    if plain:
+        rest.remove(plain[0])
+        rest.insert(0, plain[0])
+    return [big, *rest]
+
+
+def star_join(
+    inputs: list[DataFrame], attributes: list[str], mode: str = "auto", partitions: int | None = None, sizes: list[float] | None = None, local: bool = False,
+    columns: list[list[str]] | None = None,
+) -> DataFrame:
+    """Natural n-ary inner join of inputs that all have ``attributes``.
+
+    ``auto`` lets Catalyst broadcast what it knows to be small and exchanges each other input
+    once at most; co-located copies are not moved. ``shuffle`` exchanges every input on A.
+    ``bucketed`` does so too unless the inputs are co-located (``local``). ``broadcast`` sends all
+    inputs below the limit to the largest.
+    """
     if mode not in MODES:
         raise ValueError(f"mode {mode!r} is none of {MODES}")
     spark = inputs[0].sparkSession
-    if mode == "shuffle":
-        spark.conf.set(COPARTITION, "false")
+    sizes = sizes or [float(estimated_bytes(d)) for d in inputs]
+    columns = columns or [d.columns for d in inputs]
+    order = star_order(columns, attributes, sizes)
+    inputs, columns = [inputs[k] for k in order], [columns[k] for k in order]
+    spark.conf.set(COPARTITION, "false")
+    if mode == "broadcast":
+        inputs = inputs[:1] + [F.broadcast(d) if estimated_bytes(d) <= BROADCAST_LIMIT else d for d in inputs[1:]]
+    elif mode == "shuffle" or mode == "bucketed" and not local or mode == "auto" and not local and _tangled(columns, attributes):
         n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
         inputs = [d.repartition(n, *attributes) for d in inputs]
-    if mode == "broadcast":
-        # The largest streams; the others are sent only below the limit.
-        sizes = [estimated_bytes(d) for d in inputs]
-        big = sizes.index(max(sizes))
-        inputs = [inputs[big]] + [F.broadcast(d) if s <= BROADCAST_LIMIT else d for k, (d, s) in enumerate(zip(inputs, sizes)) if k != big]
-    out = inputs[0]
-    for d in inputs[1:]:
-        shared = sorted(set(out.columns) & set(d.columns))
-        out = out.join(d, shared)
+    out, have = inputs[0], set(columns[0])
+    for d, own in zip(inputs[1:], columns[1:]):
+        out = out.join(d, sorted(have & set(own)))
+        have |= set(own)
     return out
 
 
-def compile_plan(plan: LogicalPlan, leaf: Leaf, mode: str = "auto", materialize: bool = False, partitions: int | None = None) -> DataFrame:
+def _tangled(columns: list[list[str]], attributes: list[str]) -> bool:
+    """Whether the first pair shares more than A while a later input does not: Spark alone
+    would partition the pair on all it shares and move its result again."""
+    return len(columns) > 2 and set(columns[0]) & set(columns[1]) > set(attributes)
+
+
+def compile_plan(
+    plan: LogicalPlan, leaf: Leaf, mode: str = "auto", materialize: bool = False, partitions: int | None = None, estimates: Estimates | None = None, sets: bool = False,
+    by: dict[int, tuple[int, ...]] | None = None,
+) -> DataFrame:
     """DataFrame of a plan's answer: set semantics, columns in the order of the select list.
 
-    ``materialize`` writes every join's result, which models a job for each join.
+    ``materialize`` writes every join's result, which models a job for each join. ``estimates``
+    order the inputs of a star and say where an early distinct pays. ``sets``: leaves have no
+    repeated rows. ``by``: the patterns of one variable, small enough to be sent, whose values
+    alone are read of a wider pattern (``plans.physical.reducers``).
     """
-    done: dict[tuple[LogicalNode, str], DataFrame] = {}
+    done: dict[tuple[LogicalNode, frozenset[str]], DataFrame] = {}
     physical = translate(plan)
     placed = {}
     for n in physical.nodes:
@@ -65,19 +119,25 @@ def compile_plan(plan: LogicalPlan, leaf: Leaf, mode: str = "auto", materialize:
 
     def visit(node: LogicalNode, above: LogicalNode | None) -> DataFrame:
         if node.kind == "match":
-            return leaf(node.pattern, placed.get((above, node), ""))
-        key = (node, "")
+            out = leaf(node.pattern, placed.get((above, node), ""))
+            for j in (by or {}).get(node.pattern, ()):
+                out = out.join(F.broadcast(leaf(j, "")), sorted(plan.query.variable_sets[j]), "left_semi")
+            return out
+        key = (node, above.attributes if above is not None else frozenset())
         if key not in done:
             if node.kind == "join":
                 parts = [visit(i, node) for i in node.inputs]
                 local = all(_base(i).kind == "match" for i in node.inputs)
-                out = star_join(parts, sorted(node.attributes), "auto" if mode == "bucketed" and local else "auto" if mode == "bucketed" else mode, partitions)
-                out = written(out, "join") if materialize else out
+                sizes = [estimates.rows(i) for i in node.inputs] if estimates else None
+                out = star_join(parts, sorted(node.attributes), mode, partitions, sizes, local, [sorted(i.output) for i in node.inputs])
+                out = written(out, "join") if materialize and node is not _base(plan.root) else out
             elif node.kind == "select":
                 out = visit(node.inputs[0], above)  # residual equalities are join keys already
             else:
                 out = visit(node.inputs[0], above).select(*sorted(node.attributes))
-            if node.kind != "join" and _base(node).kind == "match":
+                if above is not None and estimates and estimates.shrinks(node):
+                    out = _distinct(out, node.output, sorted(above.attributes), partitions)
+            if _base(node).kind == "match":
                 return out  # scanned anew for each consumer, maybe from another copy
             done[key] = out
         return done[key]
@@ -85,7 +145,16 @@ def compile_plan(plan: LogicalPlan, leaf: Leaf, mode: str = "auto", materialize:
     root = visit(plan.root, None)
     if not plan.query.select:
         return root.limit(1).select()
-    return root.select(*plan.query.select).distinct()
+    out = root.select(*plan.query.select)
+    return out if sets and set(plan.query.select) == frozenset().union(*plan.query.variable_sets) else out.distinct()
+
+
+def _distinct(df: DataFrame, columns: frozenset[str], attributes: list[str], partitions: int | None) -> DataFrame:
+    """Distinct rows, partitioned as the star on ``attributes`` wants them: one exchange for both."""
+    if columns == set(attributes):
+        return df.distinct()
+    n = partitions or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return df.repartition(n, *attributes).distinct()
 
 
 def _base(node: LogicalNode) -> LogicalNode:
@@ -157,7 +226,7 @@ class BgpEngine:
 
     def answer(self, query: BgpQuery, option: CoverOption = MSC, mode: str = "auto", by: str = "cost") -> DataFrame:
         parts = split_components(query)
-        answers = [compile_plan(self.plan(q, option, by), self.leaf_of(q), mode) for q in parts]
+        answers = [compile_plan(self.plan(q, option, by), self.leaf_of(q), mode, estimates=self.estimates_of(q)) for q in parts]
         return combine_components(answers).select(*query.select) if len(answers) > 1 else answers[0]
 
     def sql_bgp(self, text: str, option: CoverOption = MSC, mode: str = "auto") -> DataFrame:
@@ -171,7 +240,7 @@ class BgpEngine:
             estimates = self.estimates_of(query)
             plan = choose_plan(plans, estimates)
             physical = translate(plan)
-            df = compile_plan(plan, self.leaf_of(query))
+            df = compile_plan(plan, self.leaf_of(query), estimates=estimates)
             out += [
                 f"option {found.option.name}{' (fallback)' if found.fallback else ''}, plans {len(plans)}{' (truncated)' if found.truncated else ''}",
                 f"steps {plan.steps}, height {plan.height}",
@@ -183,4 +252,4 @@ class BgpEngine:
         return "\n".join(out)
 
 
-__all__ = ["BgpEngine", "RelAtom", "compile_plan", "combine_components", "evaluate_naive", "exchanges", "relation_leaf", "star_join"]
+__all__ = ["BgpEngine", "RelAtom", "compile_plan", "combine_components", "evaluate_naive", "exchanges", "relation_leaf", "star_join", "star_settings"]

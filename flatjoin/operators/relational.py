@@ -7,6 +7,14 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
+def fresh(name: str, *frames: DataFrame) -> str:
+    """A column name that none of the frames has, whatever the case."""
+    taken = {c.lower() for d in frames for c in d.columns}
+    while name in taken:
+        name += "_"
+    return name
+
+
 def semi_join_reduce(inputs: list[DataFrame], attributes: list[str], selective: int) -> list[DataFrame]:
     """Star inputs shrunk to the keys of a selective member."""
     keys = inputs[selective].select(*attributes).distinct()
@@ -17,33 +25,37 @@ def asof_join(left: DataFrame, right: DataFrame, on: list[str], left_time: str,
     """Each left row with the values of the latest right row of its key at or before its time.
 
     One union and one window over key and time: no row pairs are made. Right rows of equal
-    time are ordered by their values, the last one counts.
+    time are ordered by their values, the last one counts. A key's rows are sorted, with spill, not held.
     """
-    held = F.struct(*(F.col(v) for v in values))
-    a = left.select("*", F.col(left_time).alias("_t"), F.lit(1).alias("_side"), F.lit(None).cast(right.select(held.alias("h")).schema["h"].dataType).alias("_held"))
-    b = right.select(*on, F.col(right_time).alias("_t"), F.lit(0).alias("_side"), held.alias("_held"))
-    w = Window.partitionBy(*on).orderBy("_t", "_side", "_held").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    both = a.unionByName(b, allowMissingColumns=True).withColumn("_last", F.last("_held", ignorenulls=True).over(w))
-    return both.where("_side = 1").select(*left.columns, *(F.col("_last")[v].alias(v) for v in values))
+    t, side, held, last = (fresh(n, left, right) for n in ("_t", "_side", "_held", "_last"))
+    packed = F.struct(*(F.col(v) for v in values))
+    a = left.select("*", F.col(left_time).alias(t), F.lit(1).alias(side), F.lit(None).cast(right.select(packed.alias("h")).schema["h"].dataType).alias(held))
+    b = right.select(*on, F.col(right_time).alias(t), F.lit(0).alias(side), packed.alias(held))
+    w = Window.partitionBy(*on).orderBy(t, side, held).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    both = a.unionByName(b, allowMissingColumns=True).withColumn(last, F.last(held, ignorenulls=True).over(w))
+    return both.where(F.col(side) == 1).select(*left.columns, *(F.col(last)[v].alias(v) for v in values))
 
 
 def range_join(points: DataFrame, ranges: DataFrame, value: str, low: str, high: str, width: float) -> DataFrame:
     """Points inside [low, high] by bins of ``width``: an equi-join, then the exact test."""
+    name = fresh("_cell", points, ranges)
     cell = lambda c: F.floor(F.col(c) / width).cast("bigint")
-    cut = ranges.withColumn("_cell", F.explode(F.sequence(cell(low), cell(high))))
-    return points.withColumn("_cell", cell(value)).join(cut, "_cell").where(F.col(value).between(F.col(low), F.col(high))).drop("_cell")
+    cut = ranges.withColumn(name, F.explode(F.sequence(cell(low), cell(high))))
+    return points.withColumn(name, cell(value)).join(cut, name).where(F.col(value).between(F.col(low), F.col(high))).drop(name)
 
 
 def salted_join(big: DataFrame, small: DataFrame, on: list[str], salts: int = 16) -> DataFrame:
     """Inner join for hub keys: the big side is dealt over ``salts``, the small side repeated."""
-    left = big.withColumn("_salt", F.pmod(F.xxhash64(*big.columns), F.lit(salts)))
-    right = small.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(salts - 1).cast("bigint"))))
-    return left.join(right, [*on, "_salt"]).drop("_salt")
+    salt = fresh("_salt", big, small)
+    left = big.withColumn(salt, F.pmod(F.xxhash64(*big.columns), F.lit(salts)))
+    right = small.withColumn(salt, F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(salts - 1).cast("bigint"))))
+    return left.join(right, [*on, salt]).drop(salt)
 
 
 def top_k(df: DataFrame, group: list[str], order: list[Column], k: int) -> DataFrame:
     """First k rows of each group; Spark keeps k rows of a group and task before the shuffle."""
-    return df.withColumn("_rank", F.row_number().over(Window.partitionBy(*group).orderBy(*order))).where(F.col("_rank") <= k).drop("_rank")
+    rank = fresh("_rank", df)
+    return df.withColumn(rank, F.row_number().over(Window.partitionBy(*group).orderBy(*order))).where(F.col(rank) <= k).drop(rank)
 
 
 def degrees(triples: DataFrame) -> DataFrame:

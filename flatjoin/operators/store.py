@@ -8,12 +8,13 @@ copies bucketed on it, so their join moves nothing. Rare properties share one pa
 from __future__ import annotations
 
 import uuid
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from flatjoin.model.query import TriplePattern, Var
+from flatjoin.sources.storage import written
 
 TAIL = "tail"
 
@@ -24,6 +25,7 @@ class TripleStore:
     prefix: str
     buckets: int
     heavy: frozenset[str]
+    leaves: dict = field(default_factory=dict, compare=False, repr=False)
 
     def table(self, placement: str) -> DataFrame:
         return self.spark.table(f"{self.prefix}_by_{placement}")
@@ -39,22 +41,43 @@ class TripleStore:
         return out
 
     def leaf(self, pattern: TriplePattern, placement: str) -> DataFrame:
-        from flatjoin.workloads.triples import bind
-
-        df = self.table(placement or "s")
-        files = self.files_for(pattern, placement or "s")
-        if files:
-            df = df.where(files)
-        return bind(df.select("s", "p", "o"), pattern)
+        """Bindings of a pattern, read from one copy; made once for each pattern and copy."""
+        key = (pattern, placement or "s")
+        if key not in self.leaves:
+            files = self.files_for(pattern, key[1])
+            self.leaves[key] = bind(self.table(key[1]), pattern, only=files)
+        return self.leaves[key]
 
     def drop(self) -> None:
         for k in "spo":
             self.spark.sql(f"DROP TABLE IF EXISTS {self.prefix}_by_{k}")
 
 
+def bind(df: DataFrame, pattern: TriplePattern, more: tuple[Column, ...] = (), only: str | None = None) -> DataFrame:
+    """Constants as filters, variables as columns; a repeated variable as an equality.
+
+    ``df`` has s and o, and p where a property is to be checked; ``only`` is a condition on files.
+    """
+    first: dict[str, str] = {}
+    have = set(df.columns)
+    test = F.expr(only) if only else F.lit(True)
+    for k in "spo":
+        t = getattr(pattern, k)
+        if k not in have:
+            continue
+        if not isinstance(t, Var):
+            test = test & (F.col(k) == t.value)
+        elif t.name in first:
+            test = test & (F.col(k) == F.col(first[t.name]))
+        else:
+            first[t.name] = k
+    return df.where(test).select(*(F.col(k).alias(v) for v, k in sorted(first.items())), *more)
+
+
 def write_triple_store(triples: DataFrame, prefix: str | None = None, buckets: int = 8, heavy_share: float = 0.001, type_split: bool = True) -> TripleStore:
     """Write the three copies, one shuffle each; properties above ``heavy_share`` get own files."""
     spark = triples.sparkSession
+    triples = written(triples.select("s", "p", "o"), "triples")  # made once for the count and the copies
     prefix = prefix or f"triples_{uuid.uuid4().hex}"
     counts = {r["p"]: r["count"] for r in triples.groupBy("p").count().collect()}  # a row for each property
     total = sum(counts.values())
@@ -76,8 +99,6 @@ def encode_terms(triples: DataFrame) -> tuple[DataFrame, DataFrame]:
 
     Ids come from the position in a range partition of the sorted distinct terms.
     """
-    from flatjoin.sources.storage import written
-
     terms = triples.select(F.explode(F.array("s", "p", "o")).alias("term")).distinct()
     # An id holds its partition and place; written once, so every later read agrees.
     terms = written(terms.repartitionByRange("term").sortWithinPartitions("term").select(F.monotonically_increasing_id().alias("id"), "term"), "terms")

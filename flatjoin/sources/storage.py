@@ -15,11 +15,19 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession, name: str) -> str:
-    """A fresh path below ``spark.checkpoint.dir``; a local one only where none is set."""
+    """A fresh path below ``spark.checkpoint.dir``, which driver and executors share.
+
+    Where none is set, a local folder serves a local master alone; on a cluster that is an error.
+    """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         made = spark.sparkContext._jsc.sc().getCheckpointDir()
-        base = made.get() if made.isDefined() else _LOCAL.setdefault("dir", f"file://{tempfile.mkdtemp(prefix='flatjoin-')}")
+        if made.isDefined():
+            base = made.get()
+        elif spark.sparkContext.master.startswith("local") and not spark.sparkContext.master.startswith("local-cluster"):
+            base = _LOCAL.setdefault("dir", f"file://{tempfile.mkdtemp(prefix='flatjoin-')}")
+        else:
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 

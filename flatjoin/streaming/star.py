@@ -12,8 +12,9 @@ from flatjoin.sources.storage import shared_dir
 DELAY = "10 minutes"
 
 
-def event_stream(spark: SparkSession, path: str, schema) -> DataFrame:
-    return spark.readStream.schema(schema).parquet(path)
+def event_stream(spark: SparkSession, path: str, schema, files: int = 1) -> DataFrame:
+    """A folder as a stream, ``files`` files to a batch in order of arrival."""
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path)
 
 
 def event_triples(events: DataFrame, delay: str = DELAY) -> DataFrame:
@@ -51,49 +52,77 @@ def stream_stream_join(left: DataFrame, right: DataFrame, within: str = "1 hour"
     return a.join(b, on, how)
 
 
-def complete_stars(triples: DataFrame, arms: list[str]) -> DataFrame:
-    """Subjects once every arm has arrived: state by subject holds the arms seen so far."""
+def complete_stars(triples: DataFrame, arms: list[str], keep: str = "1 hour") -> DataFrame:
+    """Subjects once every arm has arrived: state by subject holds the arms seen so far.
+
+    A subject's state goes when the watermark has passed its last triple by ``keep``; an arm that
+    comes later than that starts anew. ``triples`` has a ``ts`` under a watermark.
+    """
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     wanted = sorted(arms)
+    amount, unit = keep.split()
+    wait = int(amount) * {"second": 1, "minute": 60, "hour": 3600, "day": 86400}[unit.rstrip("s")] * 1000
 
     def step(key, frames: Iterator, state: GroupState):
         import pandas as pd
 
-        seen = dict(zip(*state.get)) if state.exists else {}
+        if state.hasTimedOut:
+            state.remove()
+            return
+        held = state.get if state.exists else ([], [], 0)
+        seen, last = dict(zip(held[0], held[1])), held[2]
         done = len(seen) == len(wanted)
         for frame in frames:
+            last = max(last, int(frame["ts"].max().timestamp() * 1000))
             for p, o in zip(frame["p"], frame["o"]):
                 if p in wanted:
                     seen[p] = min(o, seen.get(p, o))
-        state.update((list(seen), list(seen.values())))
+        state.update((list(seen), list(seen.values()), last))
+        state.setTimeoutTimestamp(max(last + wait, state.getCurrentWatermarkMs() + 1))
         if len(seen) == len(wanted) and not done:
             yield pd.DataFrame({"s": [key[0]], "arms": [",".join(f"{p}={seen[p]}" for p in wanted)]})
 
     return triples.groupBy("s").applyInPandasWithState(
-        step, "s string, arms string", "p array<string>, o array<string>", "append", GroupStateTimeout.NoTimeout
+        step, "s string, arms string", "p array<string>, o array<string>, last bigint", "append", GroupStateTimeout.EventTimeTimeout
     )
 
 
 def run_to_table(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there (``availableNow``) to a shared Parquet folder, or for
-    updates to a memory table; returns the result as a batch DataFrame."""
+    """Run a stream over what is there (``availableNow``) to shared Parquet folders; the result as
+    a batch DataFrame. Other modes than append rewrite the result: the last batch's counts."""
     spark = stream.sparkSession
     base = shared_dir(spark, f"stream-{name}")
+    writer = stream.writeStream.option("checkpointLocation", f"{base}/state").outputMode(mode).trigger(availableNow=True)
     if mode == "append":
-        query = stream.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
-        query.awaitTermination()
+        writer.format("parquet").option("path", f"{base}/out").start().awaitTermination()
         return spark.read.schema(stream.schema).parquet(f"{base}/out")
-    table = f"stream_{base.rsplit('-', 1)[-1]}"
-    query = stream.writeStream.format("memory").queryName(table).option("checkpointLocation", f"{base}/state").outputMode(mode).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return spark.table(table)
+    last: list[int] = []
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/out-{number}")
+        last[:] = [number]
+
+    writer.foreachBatch(keep).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{base}/out-{last[0]}")
+
 
+def staged_events(spark: SparkSession, sf_dir: str, files: int = 3, late: bool = False) -> tuple[str, object]:
+    """The events table as a folder of files in time order for a stream, and its schema.
 
-def staged_events(spark: SparkSession, sf_dir: str, files: int = 4) -> tuple[str, object]:
-    """The events table as a folder of several files for a stream, and its schema."""
+    ``late`` holds back every tenth event of the first quarter of the time and adds them as a last
+    file: by then they are older than any watermark of minutes.
+    """
     events = spark.read.parquet(f"{sf_dir}/events.parquet")
     events = events.withColumn("ts", F.col("ts").cast("timestamp"))  # watermarks need a zoned time
+    micros = F.unix_micros("ts")
+    low, high = events.agg(F.min(micros), F.max(micros)).first()
     path = shared_dir(spark, "events")
-    events.repartitionByRange(files, "ts").write.parquet(path)
+    held = (F.col("event_id") % 10 == 0) & (micros < low + (high - low) / 4) if late else F.lit(False)
+    step = (high - low) // files + 1
+    for k in range(files):
+        part = events.where((micros >= low + k * step) & (micros < low + (k + 1) * step)).where(~held)
+        part.coalesce(1).write.mode("append").parquet(path)  # one file, so one batch
+    if late:
+        events.where(held).coalesce(1).write.mode("append").parquet(path)
     return path, events.schema

@@ -6,14 +6,11 @@ from functools import partial
 
 from pyspark.sql import functions as F
 
-from flatjoin.graph.planner import OPTIONS
-from flatjoin.operators.execute import compile_plan
-from flatjoin.operators.store import write_triple_store
+from flatjoin.graph.planner import OPTIONS, PlannerLimits
 
 from . import bgp, studies, surface
-from .triples import CORE, TripleView, collect_stats, estimates_for, stats_for
-
-FAMILY_QUERIES = ("linear", "bushy", "first_level", "left_deep", "greedy", "k_hop", "job_per_join", "fragments", "dp_binary")
+from .triples import CORE, TripleView, collect_stats
+from .workbench import tidy
 
 _TRIPLES = " UNION ".join(
     [
@@ -40,28 +37,11 @@ _TRIPLES = " UNION ".join(
 )
 
 
-def _flat(spark, sf_dir, name, mode="auto"):
-    return studies.run_family(spark, sf_dir, name, "flat", mode)
-
-
-def _bucketed(spark, sf_dir):
-    """W03 over the three-way store: first-level joins read co-located buckets."""
-    query = bgp.QUERIES["w03"]
-    view = TripleView(spark, sf_dir)
-    store = write_triple_store(view.triples(("basedIn", "operatesIn", "inRegion")))
-    plan = studies.family_plan("flat", query, estimates_for(query, stats_for(spark, sf_dir)))
-    return compile_plan(plan, lambda i, placement: store.leaf(query.patterns[i], placement), "bucketed")
-
-
-def _catalyst(spark, sf_dir, name):
-    """The query as one SQL statement over property views, left to Spark's optimizer."""
-    query = bgp.QUERIES[name]
-    view = TripleView(spark, sf_dir)
-    out = None
-    for p in query.patterns:
-        df = view.leaf(p)
-        out = df if out is None else out.join(df, sorted(set(out.columns) & set(df.columns)))
-    return out.select(*query.select).distinct()
+#: Families that every workload query runs under, beside its flat plan; shapes that two large ones do.
+EACH = ("bushy", "linear", "k_hop", "indexed", "fragments", "sql")
+LARGE = ("first_level", "left_deep", "greedy", "chain_star_dp")
+#: The registered study cuts a search after a second, not a hundred (``studies.STUDY_LIMITS``): what was cut is counted.
+STUDY_CUT = PlannerLimits(max_plans=3000, max_seconds=1.0)
 
 
 def _histogram(spark, sf_dir):
@@ -69,20 +49,26 @@ def _histogram(spark, sf_dir):
 
 
 def _stats(spark, sf_dir):
+    """Exact triples by property and class; the planner's distinct counts are sketches."""
     found = collect_stats(TripleView(spark, sf_dir).triples())
-    return spark.createDataFrame([(p, *x) for p, x in found.items()], "p string, n_triples bigint, n_subjects bigint, n_objects bigint")
+    return spark.createDataFrame([(p, n) for p, (n, _, _) in found.items()], "p string, n_triples bigint")
 
 
 def _study(spark, sf_dir):
-    return studies.study_summary(studies.plan_study(spark, bgp.synthetic_queries(1, range(1, 7)), ["MSC+", "MSC", "MXC", "MXC+", "XC+", "SC+"]))
+    study = studies.plan_study(spark, bgp.synthetic_queries(), limits=STUDY_CUT)
+    return studies.against_published(spark, studies.study_summary(study))
 
 
 def queries() -> dict:
-    found = {f"bgp_{k}": partial(_flat, name=k) for k in bgp.QUERIES}
-    found |= {f"bgp_w09_{o.lower().replace('+', '_plus')}": partial(studies.run_option, name="w09", option=o) for o in OPTIONS}
-    found |= {f"bgp_w12_{f}": partial(studies.run_family, name="w12", family=f) for f in FAMILY_QUERIES}
-    found |= {"bgp_w12_catalyst": partial(_catalyst, name="w12")}
-    found |= {f"bgp_w03_{m}": partial(_flat, name="w03", mode=m) for m in ("shuffle", "broadcast")} | {"bgp_w03_bucketed": _bucketed}
+    def family(name, family, mode="auto"):
+        return partial(studies.run_family, name=name, family=family, mode=mode)
+
+    found = {f"bgp_{k}": family(k, "flat") for k in bgp.QUERIES}
+    found |= {f"bgp_{k}_{f}": family(k, f) for k in bgp.TRAITS for f in EACH}
+    found |= {f"bgp_{k}_{f}": family(k, f) for k in ("w12", "w14") for f in LARGE}
+    found |= {f"bgp_w09_{tidy(o)}": partial(studies.run_option, name="w09", option=o) for o in OPTIONS}
+    found |= {f"bgp_w03_{tidy(o)}": partial(studies.run_option, name="w03", option=o) for o in ("MXC+", "XC+")}
+    found |= {f"bgp_{k}_{m}": family(k, "flat", m) for k in ("w03", "w12") for m in ("shuffle", "broadcast", "bucketed")}
     found |= {
         "triples_core": lambda spark, sf_dir: TripleView(spark, sf_dir).triples(CORE),
         "triples_stats": _stats,
@@ -90,17 +76,20 @@ def queries() -> dict:
         "clique_table": lambda spark, sf_dir: studies.clique_table(spark),
         "plan_counts_chain": lambda spark, sf_dir: studies.chain_counts(spark),
         "plan_counts_workload": lambda spark, sf_dir: studies.workload_counts(spark),
+        "plan_counts_micro": lambda spark, sf_dir: studies.micro_plans(spark),
         "plan_space_study": _study,
         "bounds_table": lambda spark, sf_dir: studies.bounds_table(spark),
         "option_lattice": lambda spark, sf_dir: studies.lattice_table(spark),
         "option_comparison": lambda spark, sf_dir: studies.comparison_table(spark),
-        "query_traits": lambda spark, sf_dir: studies.traits_table(spark),
+        "option_report": lambda spark, sf_dir: studies.option_report(spark, sf_dir),
+        "query_traits": studies.traits_table,
         "local_three_way": lambda spark, sf_dir: studies.locality_table(spark, "three_way"),
         "local_two_hop": lambda spark, sf_dir: studies.locality_table(spark, "two_hop"),
-        "job_counts": lambda spark, sf_dir: studies.job_table(spark, sf_dir),
+        "job_counts": studies.job_table,
+        "estimate_errors": studies.estimate_errors,
     }
-    found |= {f"cover_counts_{o.lower().replace('+', '_plus')}": (lambda spark, sf_dir, o=o: studies.cover_counts(spark, o)) for o in OPTIONS}
-    return found | {k: f for k, (f, _) in surface.registered().items()}
+    found |= {f"cover_counts_{tidy(o)}": (lambda spark, sf_dir, o=o: studies.cover_counts(spark, o)) for o in OPTIONS}
+    return found | {k: f for k, (f, _) in surface.registered(_TRIPLES).items()}
 
 
 def oracle_sql() -> dict[str, str]:
@@ -110,16 +99,19 @@ def oracle_sql() -> dict[str, str]:
             out[name] = bgp.SQL[name.split("_")[1]]
         if name.startswith("cover_counts_"):
             out[name] = studies.cover_counts_sql(name.removeprefix("cover_counts_").upper().replace("_PLUS", "+"))
-    chains = [(o, n, x) for o, c in studies.CHAIN_COUNTS.items() for n, x in enumerate(c, 1)]
     work = [(k, s, n) for k, c in studies.WORKLOAD_PLANS.items() for s, n in c.items()]
     out |= {
         "triples_core": _TRIPLES,
+        "triples_stats": f"SELECT p, count(*) AS n_triples FROM ({_TRIPLES}) GROUP BY p UNION ALL SELECT 'type/' || o, count(*) FROM ({_TRIPLES}) WHERE p = 'type' GROUP BY o",
         "predicate_histogram": f"SELECT p, count(*) AS n, count(DISTINCT s) AS subjects, count(DISTINCT o) AS objects FROM ({_TRIPLES}) GROUP BY p",
-        "plan_counts_chain": studies.values_sql(chains, "option VARCHAR, n INT, plans BIGINT"),
+        "clique_table": studies.clique_sql(),
+        "plan_counts_chain": studies.chain_counts_sql(),
         "plan_counts_workload": studies.values_sql(work, "query_id VARCHAR, steps INT, plans BIGINT"),
         "bounds_table": studies.bounds_sql(),
-        "query_traits": studies.values_sql([(k, *v) for k, v in bgp.TRAITS.items()], "query_id VARCHAR, patterns INT, join_variables INT"),
-        "local_three_way": studies.values_sql([(k,) for k in bgp.LOCAL_THREE_WAY], "query_id VARCHAR"),
-        "local_two_hop": studies.values_sql([(k,) for k in bgp.LOCAL_TWO_HOP], "query_id VARCHAR"),
+        "option_lattice": studies.lattice_sql(),
+        "option_comparison": studies.comparison_sql(),
+        "query_traits": studies.traits_sql(_TRIPLES),
+        "local_three_way": studies.locality_sql("three_way"),
+        "local_two_hop": studies.locality_sql("two_hop"),
     }
-    return out | {k: sql for k, (_, sql) in surface.registered().items() if sql}
+    return out | {k: sql for k, (_, sql) in surface.registered(_TRIPLES).items() if sql}

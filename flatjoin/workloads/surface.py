@@ -6,9 +6,10 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from flatjoin.functions import planning
-from flatjoin.model.query import BgpQuery, RelAtom, Var
+from flatjoin.model.query import BgpQuery, RelAtom, Var, parse_bgp
 from flatjoin.operators import relational
-from flatjoin.operators.execute import BgpEngine, relation_leaf, star_join
+from flatjoin.operators.execute import BgpEngine, compile_plan, relation_leaf, star_join
+from flatjoin.plans.logical import safe_plans
 from flatjoin.plans.physical import Estimates, PatternStats
 from flatjoin.sources.storage import read_table, shared_dir
 from flatjoin.streaming import star
@@ -28,8 +29,14 @@ def query(sql: str | None):
     return add
 
 
-def _table(spark: SparkSession, sf_dir: str):
-    return lambda name: read_table(spark, sf_dir, name)
+class Tables:
+    """Tables of one folder by name."""
+
+    def __init__(self, spark: SparkSession, sf_dir: str):
+        self.spark, self.sf_dir = spark, sf_dir
+
+    def __call__(self, name: str) -> DataFrame:
+        return read_table(self.spark, self.sf_dir, name)
 
 
 Q3 = BgpQuery(
@@ -82,20 +89,45 @@ def rel_left_outer(spark, t):
     return t("customer").join(o, F.col("o_custkey") == F.col("c_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
 
 
-@query("SELECT doc_id, quality, source FROM labels FULL JOIN (SELECT doc_id AS d, source FROM documents WHERE doc_id < 200) ON d = doc_id")
+@query("SELECT doc_id, quality, source FROM labels FULL JOIN (SELECT doc_id AS d, source FROM documents) ON d = doc_id")
 def rel_full_outer(spark, t):
-    d = t("documents").where("doc_id < 200").select(F.col("doc_id").alias("d"), "source")
+    d = t("documents").select(F.col("doc_id").alias("d"), "source")
     return t("labels").join(d, F.col("d") == F.col("doc_id"), "full").select("doc_id", "quality", "source")
 
 
+@query("SELECT l_orderkey AS k, l_linenumber, c_custkey FROM (SELECT * FROM lineitem WHERE l_quantity > 48) RIGHT JOIN customer ON l_suppkey = c_custkey")
+def rel_right_outer(spark, t):
+    lines = t("lineitem").where("l_quantity > 48")
+    return lines.join(t("customer"), F.col("l_suppkey") == F.col("c_custkey"), "right").select(F.col("l_orderkey").alias("k"), "l_linenumber", "c_custkey")
+
+
+@query("SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 3 HOUR")
+def rel_interval(spark, t):
+    # An equality beside the interval keeps this a keyed join.
+    a = t("events").select("user_id", F.col("event_id").alias("a"), F.col("ts").alias("began"))
+    b = t("events").select("user_id", F.col("event_id").alias("b"), "ts")
+    return a.join(b, "user_id").where((F.col("ts") > F.col("began")) & (F.col("ts") <= F.col("began") + F.expr("INTERVAL 3 HOURS"))).select("a", "b")
+
+
+@query("SELECT n_name, r_name FROM nation JOIN region ON n_nationkey < r_regionkey * 3")
+def rel_nested_loop(spark, t):
+    # No equality to key on: both tables have a fixed number of rows.
+    return t("nation").join(F.broadcast(t("region")), F.col("n_nationkey") < F.col("r_regionkey") * 3).select("n_name", "r_name")
+
+
+@query("SELECT event_id, ts IS NULL AS undated FROM events WHERE regexp_matches(event_type, '^(cl|pur)') AND props IS NOT NULL AND value IS NOT NULL")
+def rel_rlike_nulls(spark, t):
+    return t("events").where(F.col("event_type").rlike("^(cl|pur)") & F.col("props").isNotNull() & F.col("value").isNotNull()).select("event_id", F.col("ts").isNull().alias("undated"))
+
+
 @query("SELECT s_suppkey FROM supplier WHERE s_suppkey IN (SELECT l_suppkey FROM lineitem WHERE l_quantity > 49)")
 def rel_left_semi(spark, t):
     return t("supplier").join(t("lineitem").where("l_quantity > 49"), F.col("l_suppkey") == F.col("s_suppkey"), "left_semi").select("s_suppkey")
 
 
-@query("SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+@query("SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_quantity > 30)")
 def rel_left_anti(spark, t):
-    return t("customer").join(t("orders"), F.col("o_custkey") == F.col("c_custkey"), "left_anti").select("c_custkey")
+    return t("orders").join(t("lineitem").where("l_quantity > 30"), F.col("l_orderkey") == F.col("o_orderkey"), "left_anti").select("o_orderkey")
 
 
 @query("SELECT a.n_nationkey AS a, b.n_nationkey AS b FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey")
@@ -274,6 +306,62 @@ def udtf_bgp_plans(spark, t):
     return spark.sql("SELECT steps, count(*) AS n FROM bgp_plans('SELECT ?a { ?a type X . ?a p ?b . ?b type Y }', 'MSC') GROUP BY steps")
 
 
+@query("SELECT l_partkey AS k FROM lineitem WHERE l_quantity > 40 INTERSECT ALL SELECT l_partkey FROM lineitem WHERE l_tax < 0.03")
+def set_intersect_all(spark, t):
+    lines = t("lineitem")
+    return lines.where("l_quantity > 40").select(F.col("l_partkey").alias("k")).intersectAll(lines.where("l_tax < 0.03").select("l_partkey"))
+
+
+@query("SELECT 'S' || s_suppkey AS x FROM supplier WHERE s_nationkey = 3 UNION SELECT 'C' || c_custkey FROM customer WHERE c_nationkey = 4")
+def set_union_bgp(spark, t):
+    """Union of two patterns' answers."""
+    view = TripleView(spark, t.sf_dir)
+    both = [parse_bgp(x) for x in ("SELECT ?x { ?x operatesIn N3 }", "SELECT ?x { ?x basedIn N4 }")]
+    a, b = (compile_plan(safe_plans(q)[0][0], lambda i, place, q=q: view.leaf(q.patterns[i], place)) for q in both)
+    return a.unionByName(b).distinct()
+
+
+@query("SELECT o_orderkey, m['s'] AS s, m['p'] AS p, len(map_keys(m))::INT AS n, list_sort(list_distinct(list_concat([o_orderstatus, 'x'], ['x', left(o_orderpriority, 1)]))) AS u FROM (SELECT *, MAP {'s': o_orderstatus, 'p': o_orderpriority} AS m FROM orders)")
+def fn_map(spark, t):
+    m = F.map_from_entries(F.array(F.struct(F.lit("s").alias("k"), F.col("o_orderstatus").alias("v")), F.struct(F.lit("p").alias("k"), F.col("o_orderpriority").alias("v"))))
+    u = F.sort_array(F.array_union(F.array(F.col("o_orderstatus"), F.lit("x")), F.array(F.lit("x"), F.substring("o_orderpriority", 1, 1))))
+    return t("orders").withColumn("m", m).select("o_orderkey", F.col("m")["s"].alias("s"), F.col("m")["p"].alias("p"), F.size(F.map_keys("m")).alias("n"), u.alias("u"))
+
+
+@query("SELECT a.vec_id AS a, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS cosine FROM embeddings a JOIN embeddings b ON b.vec_id = a.vec_id + 1")
+def fn_cosine(spark, t):
+    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q.cast("double")), F.lit(0.0), lambda s, v: s + v)
+    a = t("embeddings").select(F.col("vec_id").alias("a"), F.col("embedding").alias("x"))
+    b = t("embeddings").select((F.col("vec_id") - 1).alias("a"), F.col("embedding").alias("y"))
+    return a.join(b, "a").select("a", F.round(dot(F.col("x"), F.col("y")) / F.sqrt(dot(F.col("x"), F.col("x")) * dot(F.col("y"), F.col("y"))), 6).alias("cosine"))
+
+
+@query("SELECT event_id, json_extract_string(props, '$.k') AS k, '{\"e\":\"' || event_type || '\"}' AS packed FROM events")
+def fn_json_struct(spark, t):
+    return t("events").select("event_id", F.from_json("props", "k string")["k"].alias("k"), F.to_json(F.struct(F.col("event_type").alias("e"))).alias("packed"))
+
+
+@query("SELECT n, k, (factorial(n) / factorial(k) / factorial(n - k))::BIGINT AS choose FROM (SELECT range::INT AS n FROM range(1, 16)), (SELECT range::INT AS k FROM range(0, 16)) WHERE k <= n")
+def fn_binomial(spark, t):
+    pairs = spark.range(1, 16).select(F.col("id").cast("int").alias("n")).withColumn("k", F.explode(F.sequence(F.lit(0), F.col("n"))))
+    steps = F.sequence(F.lit(0), F.col("k") - 1)
+    grown = F.aggregate(F.when(F.col("k") > 0, steps).otherwise(F.array().cast("array<int>")), F.lit(1).cast("bigint"), lambda s, i: F.expr("1L") * (s * (F.col("n") - i) / (i + 1)).cast("bigint"))
+    return pairs.select("n", "k", grown.alias("choose"))
+
+
+@query("SELECT size::INT AS size, count(*)::BIGINT AS n FROM (VALUES (1), (2), (2), (2)) v(size) WHERE size = 2 GROUP BY size")
+def udtf_cover_table(spark, t):
+    planning.register(spark)
+    # A chain of three has three minimum covers of two cliques.
+    return spark.sql("SELECT size, count(DISTINCT cover_id) AS n FROM clique_cover_table('SELECT ?a { ?a type X . ?a p ?b . ?b type Y }', 'MSC') GROUP BY size")
+
+
+@query("SELECT 'jobs' AS part, 'M' AS value UNION ALL SELECT 'height', '1' UNION ALL SELECT 'plans', '1' UNION ALL SELECT 'fallback', 'false' UNION ALL SELECT 'truncated', 'false'")
+def udtf_explain(spark, t):
+    planning.register(spark)
+    return spark.sql("SELECT part, value FROM explain_bgp('SELECT ?a { ?a type X . ?a p ?b }', 'MSC') WHERE part IN ('jobs', 'height', 'plans', 'fallback', 'truncated')")
+
+
 @query("SELECT user_id AS u, count(*) AS n FROM events GROUP BY 1")
 def source_csv_json(spark, t):
     rows = t("events").select("event_id", "user_id")
@@ -299,63 +387,101 @@ def source_ntriples(spark, t):
 _EVENTS = "SELECT 'E' || event_id AS s, 'kind' AS p, event_type AS o FROM events WHERE event_type IS NOT NULL UNION SELECT 'E' || event_id, 'byUser', user_id::VARCHAR FROM events WHERE user_id IS NOT NULL"
 
 
-def _stream(spark, sf_dir):
-    path, schema = star.staged_events(spark, sf_dir)
+#: Windows that the last watermark (ten minutes before the last event) has passed.
+_CLOSED = "(SELECT max(ts) - INTERVAL 10 MINUTE FROM events)"
+
+
+def _stream(spark, sf_dir, late=False):
+    path, schema = star.staged_events(spark, sf_dir, late=late)
     return star.event_stream(spark, path, schema)
 
 
 def streaming_queries() -> dict:
     def triples(spark, sf_dir):
-        return star.run_to_table(star.event_triples(_stream(spark, sf_dir), "4000 days").select("s", "p", "o"), "triples")
+        return star.run_to_table(star.event_triples(_stream(spark, sf_dir)).select("s", "p", "o"), "triples")
+
+    def late(spark, sf_dir):
+        return star.run_to_table(star.event_triples(_stream(spark, sf_dir, late=True)).select("s", "p", "o"), "late")
+
+    day = lambda df: df.select(F.date_format("w.start", "yyyy-MM-dd HH").alias("at"), "event_type", "n")
 
     def windows(spark, sf_dir):
-        counts = star.windowed_counts(_stream(spark, sf_dir), delay="4000 days")
-        return star.run_to_table(counts, "windows", "complete").select(F.date_format("w.start", "yyyy-MM-dd").alias("day"), "event_type", "n")
+        return day(star.run_to_table(star.windowed_counts(_stream(spark, sf_dir)), "windows"))
+
+    def sliding(spark, sf_dir):
+        return day(star.run_to_table(star.windowed_counts(_stream(spark, sf_dir), "1 day", "6 hours"), "sliding"))
+
+    def totals(spark, sf_dir):
+        return day(star.run_to_table(star.windowed_counts(_stream(spark, sf_dir)), "totals", "complete"))
+
+    def sessions(spark, sf_dir):
+        found = star.run_to_table(star.session_counts(_stream(spark, sf_dir)), "sessions")
+        return found.select("user_id", F.unix_micros("w.start").alias("began"), "n")
 
     def static_star(spark, sf_dir):
         return star.run_to_table(star.stream_static_star(_stream(spark, sf_dir), read_table(spark, sf_dir, "customer")), "static")
 
-    def stream_join(spark, sf_dir):
+    def stream_join(spark, sf_dir, how="inner"):
         a, b = _stream(spark, sf_dir).where("event_type = 'click'"), _stream(spark, sf_dir).where("event_type = 'purchase'")
-        return star.run_to_table(star.stream_stream_join(a, b, "2 hours", delay="4000 days").select("a_id", "b_id"), "join")
+        return star.run_to_table(star.stream_stream_join(a, b, "2 hours", how).select("a_id", "b_id"), "join")
+
+    def outer(spark, sf_dir):
+        return stream_join(spark, sf_dir, "leftOuter")
 
     def stars(spark, sf_dir):
-        found = star.complete_stars(star.event_triples(_stream(spark, sf_dir), "4000 days"), ["kind", "byUser"])
+        found = star.complete_stars(star.event_triples(_stream(spark, sf_dir)), ["kind", "byUser"])
         return star.run_to_table(found, "stars")
 
+    matches = "events WHERE event_type IS NOT NULL AND user_id IS NOT NULL"
+    at = "strftime({}, '%Y-%m-%d %H') AS at, event_type, count(*) AS n"
+    join = "events b ON a.user_id = b.user_id AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 2 HOUR WHERE a.event_type = 'click'"
+    kept = "event_id % 10 <> 0 OR epoch_us(ts) >= (SELECT min(epoch_us(ts)) + (max(epoch_us(ts)) - min(epoch_us(ts))) / 4 FROM events)"
+    # Two streams have the lesser of their watermarks.
+    both = "(SELECT min(m) - INTERVAL 10 MINUTE FROM (SELECT max(ts) AS m FROM events WHERE event_type IN ('click', 'purchase') GROUP BY event_type))"
     return {
         "stream_triples": (triples, _EVENTS),
-        "stream_windows": (windows, "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events WHERE event_type IS NOT NULL AND user_id IS NOT NULL GROUP BY 1, 2"),
+        "stream_late": (late, f"WITH kept AS (SELECT * FROM events WHERE {kept}) " + _EVENTS.replace("FROM events", "FROM kept")),
+        "stream_windows": (windows, f"SELECT {at.format('w')} FROM (SELECT date_trunc('day', ts) AS w, event_type FROM {matches}) GROUP BY w, event_type HAVING w + INTERVAL 1 DAY <= {_CLOSED}"),
+        "stream_sliding": (
+            sliding,
+            f"SELECT {at.format('w')} FROM (SELECT time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 6 HOUR * k AS w, event_type FROM (SELECT * FROM {matches}), range(0, 4) r(k)) GROUP BY w, event_type HAVING w + INTERVAL 1 DAY <= {_CLOSED}",
+        ),
+        "stream_totals": (totals, f"SELECT {at.format('w')} FROM (SELECT date_trunc('day', ts) AS w, event_type FROM {matches}) GROUP BY w, event_type"),
+        "stream_sessions": (
+            sessions,
+            f"""SELECT user_id, min(epoch_us(ts)) AS began, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (
+SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events))
+GROUP BY user_id, s HAVING max(ts) + INTERVAL 6 HOUR <= {_CLOSED}""",
+        ),
         "stream_static_star": (static_star, "SELECT event_id, event_type, c_custkey, c_mktsegment FROM events JOIN customer ON c_custkey = user_id"),
-        "stream_stream_join": (
-            stream_join,
-            "SELECT a.event_id AS a_id, b.event_id AS b_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 2 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'",
+        "stream_stream_join": (stream_join, f"SELECT a.event_id AS a_id, b.event_id AS b_id FROM events a JOIN {join}"),
+        "stream_outer_join": (
+            outer,
+            f"SELECT a.event_id AS a_id, b.event_id AS b_id FROM events a LEFT JOIN {join} AND (b.event_id IS NOT NULL OR a.ts + INTERVAL 2 HOUR < {both})",
         ),
-        "stream_complete_stars": (stars, "SELECT 'E' || event_id AS s, 'byUser=' || user_id || ',kind=' || event_type AS arms FROM events WHERE event_type IS NOT NULL AND user_id IS NOT NULL"),
+        "stream_complete_stars": (stars, f"SELECT 'E' || event_id AS s, 'byUser=' || user_id || ',kind=' || event_type AS arms FROM {matches}"),
     }
 
 
-def graph_queries() -> dict:
+def graph_queries(triples_sql: str) -> dict:
     def k_hop(spark, sf_dir):
         view = TripleView(spark, sf_dir)
-        return relational.k_hop_store(view.triples(("operatesIn", "inRegion", "name")), 2)
+        return relational.k_hop_store(view.triples(("operatesIn", "inRegion", "name", "basedIn")), 2)
 
     def degree(spark, sf_dir):
-        return relational.degrees(TripleView(spark, sf_dir).triples(("operatesIn", "inRegion", "basedIn")))
+        return relational.degrees(TripleView(spark, sf_dir).triples())
 
-    edges = "(SELECT 'S' || s_suppkey AS s, 'operatesIn' AS p, 'N' || s_nationkey AS o FROM supplier UNION SELECT 'N' || n_nationkey, '{}', 'R' || n_regionkey FROM nation UNION {})"
-    hop = edges.format("inRegion", "SELECT 'R' || r_regionkey, 'name', r_name FROM region")
-    deg = edges.format("inRegion", "SELECT 'C' || c_custkey, 'basedIn', 'N' || c_nationkey FROM customer")
+    hop = f"(SELECT s, p, o FROM ({triples_sql}) WHERE p IN ('operatesIn', 'inRegion', 'name', 'basedIn'))"
     return {
         "k_hop_store": (k_hop, f"SELECT s AS root, s, p, o FROM {hop} UNION SELECT a.s, b.s, b.p, b.o FROM {hop} a JOIN {hop} b ON a.o = b.s"),
-        "degree": (degree, f"SELECT term, sum(o)::BIGINT AS out_degree, sum(i)::BIGINT AS in_degree FROM (SELECT s AS term, 1 AS o, 0 AS i FROM {deg} UNION ALL SELECT o, 0, 1 FROM {deg}) GROUP BY term"),
+        "degree": (degree, f"SELECT term, sum(o)::BIGINT AS out_degree, sum(i)::BIGINT AS in_degree FROM (SELECT s AS term, 1 AS o, 0 AS i FROM ({triples_sql}) UNION ALL SELECT o, 0, 1 FROM ({triples_sql})) GROUP BY term"),
     }
 
 
-def registered() -> dict[str, tuple]:
+def registered(triples_sql: str) -> dict[str, tuple]:
     """name -> (function of (spark, sf_dir), SQL or None)."""
-    plain = {k: ((lambda f: lambda spark, sf_dir: f(spark, _table(spark, sf_dir)))(f), sql) for k, (f, sql) in FOUND.items()}
-    return {**plain, **streaming_queries(), **graph_queries()}
+    plain = {k: ((lambda f: lambda spark, sf_dir: f(spark, Tables(spark, sf_dir)))(f), sql) for k, (f, sql) in FOUND.items()}
+    return {**plain, **streaming_queries(), **graph_queries(triples_sql)}
 
 
 __all__ = ["registered", "DataFrame"]

@@ -9,20 +9,37 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flatjoin.model.query import BgpQuery, Iri, TriplePattern, Var
+from flatjoin.model.query import BgpQuery, TriplePattern, Var
+from flatjoin.operators.store import bind
 from flatjoin.plans.physical import Estimates, PatternStats
-from flatjoin.sources.storage import read_table
+from flatjoin.sources.storage import read_table, written
 
 CORE = ("type", "name", "inRegion", "operatesIn", "basedIn", "contact", "supplies", "bought", "servedBy", "shippedFrom")
-EXTRA = ("orderedBy", "status", "priority", "kind", "byUser", "lang", "source", "quality", "toxic", "next", "inConv", "role", "onHost", "label", "itemText")
+EXTRA = (
+    "orderedBy", "status", "priority", "orderDay", "ofOrder", "ofPart", "fromSupplier", "flag", "kind", "byUser", "lang", "source", "quality", "toxic",
+    "next", "inConv", "role", "onHost", "linksTo", "label", "itemText",
+)
+EVERY = CORE + EXTRA
 #: Properties whose objects are literals.
-LITERAL = frozenset({"name", "contact", "status", "priority", "kind", "byUser", "lang", "source", "quality", "toxic", "role", "onHost", "label", "itemText"})
+LITERAL = frozenset({"name", "contact", "status", "priority", "orderDay", "flag", "linksTo", "kind", "byUser", "lang", "source", "quality", "toxic", "role", "onHost", "label", "itemText"})
 
 
 def _iri(letter: str, *keys: str) -> Column:
     return F.concat(F.lit(letter), F.concat_ws("_", *(F.col(k).cast("string") for k in keys)))
 
 
+#: A line has no key but all its columns; doubles go in as hundredths, times as microseconds.
+LINE_COLUMNS = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_returnflag", "l_linestatus")
+LINE_DECIMALS = ("l_quantity", "l_extendedprice", "l_discount", "l_tax")
+
+
+def _line() -> Column:
+    plain = [F.col(c).cast("string") for c in LINE_COLUMNS]
+    cents = [F.round(F.col(c) * 100).cast("bigint").cast("string") for c in LINE_DECIMALS]
+    day = F.unix_micros(F.col("l_shipdate").cast("timestamp")).cast("string")
+    return F.concat(F.lit("L"), F.md5(F.concat_ws("|", *plain, *cents, day)))
+
+
 class TripleView:
     """Properties of one scale's tables as (s, o) DataFrames."""
 
@@ -33,7 +50,7 @@ class TripleView:
         return read_table(self.spark, self.sf_dir, name)
 
     def _pairs(self, df: DataFrame, s: Column, o: Column, distinct: bool = False) -> DataFrame:
-        out = df.select(s.alias("s"), o.cast("string").alias("o")).where("s is not null and o is not null")
+        out = df.select(s.alias("s"), o.alias("o")).withColumn("o", F.col("o").cast("string")).where("s is not null and o is not null")
         return out.distinct() if distinct else out
 
     def _sales(self) -> DataFrame:
@@ -81,6 +98,12 @@ class TripleView:
             "orderedBy": lambda: pairs(t("orders"), _iri("O", "o_orderkey"), _iri("C", "o_custkey")),
             "status": lambda: pairs(t("orders"), _iri("O", "o_orderkey"), F.col("o_orderstatus")),
             "priority": lambda: pairs(t("orders"), _iri("O", "o_orderkey"), F.col("o_orderpriority")),
+            "orderDay": lambda: pairs(t("orders"), _iri("O", "o_orderkey"), F.unix_micros(F.col("o_orderdate").cast("timestamp"))),
+            "ofOrder": lambda: pairs(t("lineitem"), _line(), _iri("O", "l_orderkey"), True),
+            "ofPart": lambda: pairs(t("lineitem"), _line(), _iri("P", "l_partkey"), True),
+            "fromSupplier": lambda: pairs(t("lineitem"), _line(), _iri("S", "l_suppkey"), True),
+            "flag": lambda: pairs(t("lineitem"), _line(), F.col("l_returnflag"), True),
+            "linksTo": lambda: pairs(t("pages"), _iri("G", "page_id"), F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), 1)), True),
             "kind": lambda: pairs(t("events"), _iri("E", "event_id"), F.col("event_type")),
             "byUser": lambda: pairs(t("events"), _iri("E", "event_id"), F.col("user_id")),
             "lang": lambda: pairs(t("documents"), _iri("D", "doc_id"), F.col("lang")),
@@ -120,10 +143,23 @@ class TripleView:
             out = own if out is None else out.unionByName(own)
         return out.dropDuplicates(["s", "p", "o"])
 
+    def sets(self) -> DataFrame:
+        """(s, p, o) of the core properties, each line joined with its order once.
+
+        Every property is a set by itself and no triple is in two, so the union needs no distinct.
+        """
+        sales = written(self._sales().select("o_custkey", "l_partkey", "l_suppkey"), "sales")
+        self._sales = lambda: sales
+        out = None
+        for p in CORE:
+            own = self.property(p).select("s", F.lit(p).alias("p"), "o").distinct()
+            out = own if out is None else out.unionByName(own)
+        return out
+
     def leaf(self, pattern: TriplePattern, placement: str = "s") -> DataFrame:
         """Bindings of one pattern, a column for each variable."""
         if isinstance(pattern.p, Var):
-            df = self.triples().drop("o_kind")
+            df = self.triples(EVERY).drop("o_kind")
         elif pattern.p.value == "type" and not isinstance(pattern.o, Var):
             df = self.types(pattern.o.value)
         else:
@@ -131,22 +167,6 @@ class TripleView:
         return bind(df, pattern)
 
 
-def bind(df: DataFrame, pattern: TriplePattern) -> DataFrame:
-    """Constants as filters, variables as columns; a repeated variable as an equality."""
-    first: dict[str, str] = {}
-    for k in "spo":
-        t = getattr(pattern, k)
-        if k not in df.columns:
-            continue
-        if not isinstance(t, Var):
-            df = df.where(F.col(k) == t.value) if k != "p" or isinstance(t, Iri) else df
-        elif t.name in first:
-            df = df.where(F.col(k) == F.col(first[t.name]))
-        else:
-            first[t.name] = k
-    return df.select(*(F.col(k).alias(v) for v, k in sorted(first.items())))
-
-
 def collect_stats(triples: DataFrame) -> dict[str, tuple[int, int, int]]:
     """Triples, distinct subjects and objects by property, in one aggregation; class sizes
     under ``type/<class>``. The driver gets a row for each property and class.

@@ -4,12 +4,15 @@ import pytest
 
 from flatjoin.graph.planner import MSC, OPTIONS, PlannerLimits
 from flatjoin.model.query import parse_bgp
-from flatjoin.operators.execute import BgpEngine, compile_plan, evaluate_naive, exchanges, star_join
+from flatjoin.operators.execute import BgpEngine, compile_plan, evaluate_naive, exchanges, star_join, star_settings
 from flatjoin.operators.store import encode_terms, write_triple_store
 from flatjoin.plans import baselines
 from flatjoin.plans.logical import plans_of
 from flatjoin.plans.physical import UnitCosts, choose_plan, group_jobs, is_local_k_hop, is_local_three_way, operator_cost, plan_cost, translate
-from flatjoin.workloads import bgp, studies
+from flatjoin.operators.khop import is_local, run_k_hop, write_hop_store
+from flatjoin.plans.logical import LogicalPlan
+from flatjoin.plans.physical import reduced_estimates, reducers
+from flatjoin.workloads import bgp, studies, workbench
 from flatjoin.workloads.triples import TripleView, estimates_for, stats_for
 
 
@@ -42,15 +45,91 @@ def test_every_plan_gives_the_naive_answer(name, view):
             assert rows(compile_plan(plan, leaf(view, query))) == want, (option, plan.canonical)
 
 
-def test_families_give_the_naive_answer(view, stats):
-    query = bgp.QUERIES["w12"]
+@pytest.fixture(scope="module")
+def bench(spark, small):
+    return workbench.workbench(spark, small)
+
+
+@pytest.mark.parametrize("name", ["w05", "w12"])
+def test_families_give_the_naive_answer(name, view, bench):
+    query = bgp.QUERIES[name]
     want = rows(evaluate_naive(query, leaf(view, query)))
+    assert want
+    for family in workbench.FAMILIES:
+        if family in workbench.PLANS:
+            assert bench.plan(name, family).root.leaves == frozenset(range(len(query.patterns)))
+        assert rows(bench.run(name, family)) == want, family
+
+
+def test_k_hop_fragments_are_local(bench):
+    assert [k for k in bgp.TRAITS if is_local(bgp.QUERIES[k])] == list(bgp.LOCAL_TWO_HOP)
+
+
+def test_hop_store_holds_a_triple_once_in_a_part(spark):
+    triples = spark.createDataFrame([("a", "p", "b"), ("b", "q", "c"), ("c", "r", "d"), ("x", "p", "b")], "s string, p string, o string")
+    store = write_hop_store(triples, 2, 2)
+    try:
+        found = rows(store.table().select("part", "s", "p", "o"))
+        assert len(found) == len(set(found)) and {x[1:] for x in found} == set(rows(triples))
+        query = parse_bgp("SELECT ?x ?z { ?x p ?y . ?y q ?z }")
+        assert rows(run_k_hop(query, store)) == [("a", "c"), ("x", "c")]
+    finally:
+        store.drop()
+
+
+def test_flat_plans_need_no_more_exchanges(spark, small):
+    flag = "spark.sql.requireAllClusterKeysForCoPartition"
+    with star_settings(spark):
+        assert spark.conf.get(flag) == "false"
+    spark.conf.set(flag, "true")
+    table = {(r["query_id"], r["family"]): r for r in studies.job_table(spark, small).collect()}
+    for name in bgp.TRAITS:
+        flat, bushy, linear = (table[name, f]["exchanges"] for f in ("flat", "bushy", "linear"))
+        assert flat <= min(bushy, linear), name
+        assert table[name, "flat"]["jobs"] <= table[name, "bushy"]["jobs"] <= table[name, "linear"]["jobs"], name
+    assert spark.conf.get(flag) == "true"  # restored
+
+
+@pytest.mark.parametrize("mode", ["auto", "shuffle", "bucketed", "broadcast"])
+def test_modes_agree(mode, bench):
+    assert rows(bench.run("w09", "flat", mode)) == rows(bench.run("w09", "sql"))
+
+
+def test_cheapest_binary_plan_of_all(stats):
+    def whole(tree):
+        from flatjoin.plans.logical import join_node, match_node
+
+        def visit(t):
+            node = match_node(query, t) if isinstance(t, int) else join_node(visit(x) for x in t)
+            return baselines.kept(query, node)
+
+        root = visit(tree)
+        return LogicalPlan(query, root, root.height)
+
+    for name in ("w05", "w06", "w09"):
+        query = bgp.QUERIES[name]
+        estimates = estimates_for(query, stats)
+        price = lambda p: plan_cost(translate(p), estimates)
+        assert price(baselines.best_bushy(query, estimates)) == pytest.approx(min(price(whole(t)) for t in baselines.bushy_trees(query)))
+        assert price(baselines.best_linear(query, estimates)) == pytest.approx(min(price(whole(t)) for t in baselines.linear_trees(query)))
+
+
+def test_estimates_do_not_depend_on_the_shape(stats):
+    query = bgp.QUERIES["w12"]
     estimates = estimates_for(query, stats)
-    for family in studies.FAMILIES:
-        plan = studies.family_plan(family, query, estimates)
-        assert plan.root.leaves == frozenset(range(len(query.patterns)))
-        if family in ("flat", "bushy", "greedy", "k_hop", "left_deep"):
-            assert rows(compile_plan(plan, leaf(view, query))) == want, family
+    found = {round(estimates.rows(p.root), 6) for p in plans_of(query, MSC)[0]}
+    assert len(found) == 1
+    few = reducers(query, estimates, 1 << 20)
+    assert few and all(len(query.variable_sets[j]) == 1 for js in few.values() for j in js)
+    small = reduced_estimates(query, estimates, few)
+    assert all(small.patterns[i].rows < estimates.patterns[i].rows for i in few)
+    assert not reducers(query, estimates, 0)  # beyond the limit nothing is sent
+
+
+def test_measured_rows(bench):
+    plan = bench.plan("w05", "flat")
+    exact = bench.measure_rows(plan)
+    assert set(exact) == set(plan.root.joins) and all(n >= 0 for n in exact.values())
 
 
 def test_worked_query_against_sql(spark, small, duck):
@@ -76,7 +155,7 @@ def test_local_first_level_joins_move_nothing(spark, view, stats):
     store = write_triple_store(view.triples(("basedIn", "operatesIn", "inRegion")), buckets=4)
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
-        plan = studies.family_plan("flat", query, estimates_for(query, stats))
+        plan = workbench.family_plan("flat", query, estimates_for(query, stats))
         df = compile_plan(plan, lambda i, p: store.leaf(query.patterns[i], p), "bucketed")
         assert exchanges(df) == 1  # the final distinct only
         assert rows(df) == rows(evaluate_naive(query, leaf(view, query)))
@@ -106,7 +185,7 @@ def test_jobs_and_cost(stats):
     flat = choose_plan(plans_of(query, MSC)[0], estimates, "height_then_cost")
     linear = baselines.best_linear(query, estimates)
     assert group_jobs(translate(flat)).label == "1" and group_jobs(translate(linear)).jobs > 1
-    assert group_jobs(translate(studies.family_plan("flat", bgp.QUERIES["w03"], estimates_for(bgp.QUERIES["w03"], stats)))).label == "M"
+    assert group_jobs(translate(workbench.family_plan("flat", bgp.QUERIES["w03"], estimates_for(bgp.QUERIES["w03"], stats)))).label == "M"
     physical = translate(flat)
     parts = [sum(operator_cost(n, estimates, UnitCosts()).values()) for n in physical.nodes]
     assert plan_cost(physical, estimates) == pytest.approx(sum(parts)) and min(parts) >= 0
