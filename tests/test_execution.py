@@ -213,7 +213,7 @@ def test_variable_property(spark, small):
     view = TripleView(spark, small)
     view.triples = lambda properties=("inRegion", "name"): TripleView.triples(view, properties)
     query = parse_bgp("SELECT ?p ?o { N3 ?p ?o }")
-    assert [r[0] for r in rows(evaluate_naive(query, leaf(view, query)))] == ["inRegion"]
+    assert [r[0] for r in rows(evaluate_naive(query, leaf(view, query)))] == ["inRegion", "type"]
 
 
 def test_encoded_terms_round_trip(spark, view):

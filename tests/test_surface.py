@@ -8,7 +8,9 @@ from flatjoin.workloads import catalog
 
 SQL = catalog.oracle_sql()
 QUERIES = catalog.queries()
-SLOW = {"bgp_w09_sc"}
+#: Under the families w01-w14 run in ``test_execution`` and in the driver's comparison; a few stand for them here.
+SLOW = {n for n in QUERIES if n.startswith("bgp_w") and n.count("_") > 1 and not n.startswith(("bgp_w04_", "bgp_w03_"))}
+SLOW |= {"plan_space_study", "estimate_errors", "option_report", "job_counts"}
 
 
 def plain(rows):
@@ -33,7 +35,7 @@ def test_against_sql(name, spark, small, duck):
     assert got == want
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL)))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL) - SLOW))
 def test_without_sql_runs(name, spark, small):
     assert QUERIES[name](spark, small).count() > 0
 
