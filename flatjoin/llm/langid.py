@@ -5,7 +5,7 @@ each language an order-``ORDER`` model with absolute discounting and continuatio
 trained; the probabilities of all languages stand side by side under one sorted array of
 packed n-gram keys for each order, with a sorted array of contexts for the back-off weights.
 A text gets the language of the lowest cross-entropy per symbol. A text is rejected when its
-cross-entropy exceeds what a calibration part of the sample shows for its length.
+cross-entropy exceeds what a calibration part of the language's sample shows for its length.
 
 Every letter of the sample has its own symbol, and every labelled language its own model.
 Training reads a sample of about ``SAMPLE_DOCS`` labelled rows for each language (documented
@@ -33,8 +33,11 @@ BITS = 16  # of a symbol: four fill a key, whose sign then is the first symbol's
 SYMBOLS = 64
 SAMPLE_DOCS = 400
 CODEPOINTS = 0x110000
-#: Rejection: nats per symbol above the language's mean, at least; and deviations for short texts.
-REJECT_NATS, REJECT_DEVIATIONS = 2.0, 6.0
+#: Rejection: calibration texts are cut to pieces of these many n-grams; a text is rejected when its
+#: excess over the language's mean is more than ``REJECT_MARGIN`` nats above what all but
+#: ``1 - REJECT_QUANTILE`` of the language's own pieces of its length show, and more than the floor.
+LADDER = (16, 64, 256, 1024, 4096)
+REJECT_QUANTILE, REJECT_MARGIN, REJECT_FLOOR = 0.995, 0.75, 1.25
 SCHEMA = "doc_id bigint, held_out boolean, lang_pred string, score double, entropy double, rejected boolean"
 
 
@@ -100,7 +103,7 @@ class KneserNey:
         self.weights: dict[int, np.ndarray] = {}
         self._train([samples[x] for x in self.langs], discount)
         self.means = np.zeros(len(self.langs))
-        self.deviations = np.ones(len(self.langs))
+        self.limits = np.full((len(self.langs), len(LADDER)), REJECT_FLOOR)
 
     def _train(self, by_lang: list[list[str]], d: float) -> None:
         grams: list[dict[int, tuple[np.ndarray, np.ndarray]]] = []
@@ -155,12 +158,11 @@ class KneserNey:
         points = np.frombuffer("".join(f" {t} " for t in texts).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
         return fold(points, table, np.repeat(np.arange(len(texts)), [len(t) + 2 for t in texts]))
 
-    def sums(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(n-grams scored, letters, summed log-probabilities by language) of each text."""
+    def scored(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(letters of each text, text of each n-gram, log-probabilities by n-gram and language)."""
         symbols, doc = self.symbols(texts)
         letters = np.bincount(doc[symbols != 0], minlength=len(texts))
         code, doc = codes(symbols, doc, self.order)
-        count = np.bincount(doc, minlength=len(texts))
         keys = self.keys[self.order]
         at = np.minimum(np.searchsorted(keys, code), len(keys) - 1)
         logs = self.logs[at]
@@ -168,24 +170,33 @@ class KneserNey:
         if len(missing):
             distinct, back = np.unique(code[missing], return_inverse=True)
             logs[missing] = np.log(self._values(distinct, self.order, len(self.langs)))[back]
+        return letters, doc, logs
+
+    def sums(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(n-grams scored, letters, summed log-probabilities by language) of each text."""
+        letters, doc, logs = self.scored(texts)
+        count = np.bincount(doc, minlength=len(texts))
         total = np.stack([np.bincount(doc, weights=logs[:, j], minlength=len(texts)) for j in range(len(self.langs))], axis=1)
         return count, letters, total
 
     def calibrate(self, held: dict[str, list[str]]) -> None:
-        """Mean and deviation per symbol of each language's own texts."""
+        """Mean per symbol of each language's own texts, and by length how far its pieces lie above."""
         for j, lang in enumerate(self.langs):
             texts = [t for t in held.get(lang, []) if t]
-            if not texts:
-                self.means[j] = -math.log(self.base)
-                continue
-            count, _, total = self.sums(texts)
-            used = count > 0
-            if not used.any():
+            _, doc, logs = self.scored(texts) if texts else (None, np.zeros(0, dtype=np.int64), np.zeros((0, len(self.langs))))
+            own = -logs[:, j].astype(np.float64)
+            if not len(own):
                 self.means[j] = -math.log(self.base)
                 continue
-            self.means[j] = float(-total[used, j].sum() / count[used].sum())
-            each = -total[used, j] / count[used]
-            self.deviations[j] = max(1.0, float(np.sqrt(np.mean((each - self.means[j]) ** 2 * np.minimum(count[used], 2000)))))
+            self.means[j] = float(own.mean())
+            edge = np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1], [True])))
+            limit = math.inf
+            for k, size in enumerate(LADDER):
+                pieces = [own[a : a + (b - a) // size * size].reshape(-1, size).mean(axis=1) for a, b in zip(edge, edge[1:]) if b - a >= size]
+                if pieces:
+                    seen = np.quantile(np.concatenate(pieces) - self.means[j], REJECT_QUANTILE)
+                    limit = min(limit, max(REJECT_FLOOR, float(seen) + REJECT_MARGIN))  # longer pieces never vary more
+                self.limits[j, k] = limit if limit < math.inf else -math.log(self.base)
 
     def judge(self, texts: list[str | None]) -> list[tuple[str, float, float | None, bool]]:
         """(language, score, cross-entropy, rejected) of each text."""
@@ -210,7 +221,8 @@ class KneserNey:
             best, second = np.argsort(own, kind="stable")[:2] if len(own) > 1 else (0, 0)
             margin = float(own[second] - own[best]) * min(int(count[i]) or 1, 50)
             score = 1.0 / (1.0 + math.exp(-margin)) if len(own) > 1 else 1.0
-            slack = max(REJECT_NATS, REJECT_DEVIATIONS * self.deviations[best] / math.sqrt(max(1, int(count[i]))))
+            rung = max(0, int(np.searchsorted(LADDER, int(count[i]), side="right")) - 1)
+            slack = self.limits[best, rung] * math.sqrt(max(1.0, LADDER[0] / max(1, int(count[i]))))  # below the first rung
             rejected = bool(own[best] > self.means[best] + slack)
             out.append((self.langs[best], score, float(own[best]), rejected))
         return out

@@ -71,6 +71,23 @@ def test_gibberish_is_rejected(spark, documents):
     assert all(r["rejected"] for r in found)
 
 
+def test_junk_goes_and_clean_text_stays(spark, documents):
+    """Calibrated rejection on a mixed table: other scripts, other languages and noise go, whole
+    documents and their sentences stay."""
+    junk = [
+        "Съешь ещё этих мягких французских булок да выпей чаю",
+        "wszystkie ludzkie istoty rodzą się wolne i równe pod względem swej godności i swych praw",
+        "xkcd qwrt zzxv pqlmn bvcxz wrtpl kjhgf mnbvc",
+        "人人生而自由 在尊严和权利上一律平等",
+        "zq9 xx7 kk3 vvw zzp qqj xkq jjx wwz " * 30,
+    ]
+    clean = [r["text"] for r in documents.where("text is not null").orderBy("doc_id").limit(150).collect()]
+    model = langid.train(documents)
+    assert all(x[3] for x in model.judge(junk))
+    assert not any(x[3] for x in model.judge(clean))
+    assert np.all(np.diff(model.limits, axis=1) <= 0)  # longer texts are judged more strictly
+
+
 def test_without_labels(empty, messy):
     from pyspark.sql import functions as F
 
