@@ -17,11 +17,27 @@ def test_boundaries_are_optimal():
         count = Counter(lengths)
         ends = sorted(count)
         k = rng.randint(1, 4)
-        edges = packing.optimal_boundaries(ends, [count[e] for e in ends], [e * count[e] for e in ends], k)
+        edges = packing.optimal_boundaries(ends, [count[e] for e in ends], k)
         best = min(padding(lengths, [*c, ends[-1]]) for n in range(k) for c in itertools.combinations(ends[:-1], n))
         assert len(edges) <= k and padding(lengths, edges) == best
 
 
+def test_boundaries_of_a_large_histogram():
+    """Against dynamic programming without the hull."""
+    rng = random.Random(5)
+    ends = sorted(rng.sample(range(20_000), 300))
+    counts = [rng.randint(1, 50) for _ in ends]
+    edges = packing.optimal_boundaries(ends, counts, 8)
+    cost = {(0, 0): 0}
+    before = [0, *itertools.accumulate(counts)]
+    for b in range(1, 9):
+        for j in range(1, len(ends) + 1):
+            cost[b, j] = min(cost[b - 1, k] + ends[j - 1] * (before[j] - before[k]) for k in range(j) if (b - 1, k) in cost) if j >= b else float("inf")
+    best = min(cost[b, len(ends)] for b in range(1, 9))
+    used = sum(c * next(e for e in edges if e >= n) for n, c in zip(ends, counts))
+    assert len(edges) == 8 and used == best
+
+
 def check(df, docs, budget):
     rows = df.collect()
     count = lambda t: len(re.findall(r"[^\x20\x09-\x0D]+", t or ""))
