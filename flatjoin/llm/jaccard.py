@@ -354,7 +354,9 @@ def keep_one(docs: DataFrame, similarity: float = SIMILARITY, recall: float = RE
     kept = rows.where((F.col("key") == F.col("class_key")) & (F.col("tie") == F.col("class_tie"))).groupBy(F.col("key").alias("_key"), F.col("tie").alias("_tie")).agg(
         F.max("n_links").alias("_links")
     )
-    tagged = docs.withColumn("_key", F.coalesce(F.col("doc_id").cast("bigint"), F.lit(LAST_ID))).withColumn("_tie", F.xxhash64(F.col("text").cast("string")))
+    # The row travels as one struct: no column name of the caller can clash.
+    row = F.struct(*(F.col(f"`{c.replace('`', '``')}`") for c in docs.columns))
+    tagged = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(LAST_ID)).alias("_key"), F.xxhash64(F.col("text").cast("string")).alias("_tie"), row.alias("_row"))
     first = Window.partitionBy("_key", "_tie").orderBy("_key")
     joined = tagged.join(kept, ["_key", "_tie"]).withColumn("_first", F.row_number().over(first))
-    return joined.where((F.col("_first") == 1) | (F.col("_links") == 0)).select(*docs.columns)
+    return joined.where((F.col("_first") == 1) | (F.col("_links") == 0)).select("_row.*")

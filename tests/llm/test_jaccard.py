@@ -76,6 +76,13 @@ def test_one_row_of_each_class_stays(messy, documents):
         assert kept.count() == want
 
 
+def test_kept_rows_are_unchanged_whatever_their_names(spark):
+    text = " ".join(f"w{i}" for i in range(30))
+    rows = [(1, text, "t1", 7, "x", 1.5), (2, text, "t2", 8, "y", 2.5), (3, "other words " * 9, "t3", 9, "z", 3.5)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, _tie string, _links int, `a.b` string, _key double")
+    assert sorted(map(tuple, jaccard.keep_one(df).collect())) == [rows[0], rows[2]]
+
+
 def test_empty(empty):
     assert jaccard.jaccard_join(empty).collect() == []
     assert jaccard.keep_one(empty).collect() == []
