@@ -42,7 +42,7 @@ def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return wrappers.extract(table(spark, sf_dir, "pages")).select("page_id", "url", "text", "n_chars", "container")
+    return wrappers.extract(table(spark, sf_dir, "pages")).select("page_id", "url", "text", "n_chars", "container", "matched")
 
 
 def op10_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
