@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 UNKNOWN = 1 << 50
 BYTE_BASE = 0x9E3779B97F4A7C15
 WORD_BASE = 0xC2B2AE3D27D4EB4F
+SECOND_BASE = 0xA24BAED4963EE407
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -43,14 +44,21 @@ _OWN_DIR: dict[str, str] = {}
 def shared_dir(spark: SparkSession, name: str) -> str:
     """A fresh folder below ``spark.checkpoint.dir``, which driver and executors share.
 
-    Only where the session names none (tests on one machine) is a local one made.
+    Where the session names none, a local folder serves a local master alone (tests, a bench); on
+    a cluster that is an error.
     """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
-        import tempfile
-
         made = spark.sparkContext._jsc.sc().getCheckpointDir()
-        base = made.get() if made.isDefined() else _OWN_DIR.setdefault("dir", f"file://{tempfile.mkdtemp(prefix='flatjoin-')}")
+        master = spark.sparkContext.master
+        if made.isDefined():
+            base = made.get()
+        elif master.startswith("local") and not master.startswith("local-cluster"):
+            import tempfile
+
+            base = _OWN_DIR.setdefault("dir", f"file://{tempfile.mkdtemp(prefix='flatjoin-')}")
+        else:
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
@@ -75,7 +83,7 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-@functools.lru_cache(maxsize=4)
+@functools.lru_cache(maxsize=8)
 def _powers(base: int, n: int) -> np.ndarray:
     out = np.full(n, base, dtype=np.uint64)
     out[0] = 1
@@ -87,11 +95,12 @@ def powers(base: int, n: int) -> np.ndarray:
     return _powers(base, 1 << max(16, int(n).bit_length()))[:n]
 
 
-def _byte_codes() -> np.ndarray:
-    return mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+def _byte_codes(odd: int) -> np.ndarray:
+    return mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(odd))
 
 
-BYTE_CODES = _byte_codes()
+BYTE_CODES = _byte_codes(0xD6E8FEB86659FD93)
+SECOND_CODES = _byte_codes(0xCA5A826395121157)
 SPACE = np.zeros(256, dtype=bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
 
@@ -122,13 +131,21 @@ class Words:
     @functools.cached_property
     def hashes(self) -> np.ndarray:
         """One 64-bit hash for each word; equal words, equal hashes."""
+        return self._hashed(BYTE_CODES, BYTE_BASE)
+
+    @functools.cached_property
+    def second_hashes(self) -> np.ndarray:
+        """Another hash of the bytes themselves, with a base and codes of its own."""
+        return self._hashed(SECOND_CODES, SECOND_BASE)
+
+    def _hashed(self, codes: np.ndarray, base: int) -> np.ndarray:
         if not len(self):
             return np.zeros(0, dtype=np.uint64)
         n = len(self.buf)
         acc = np.empty(n + 1, dtype=np.uint64)
         acc[0] = 0
-        np.cumsum(BYTE_CODES[self.buf] * powers(BYTE_BASE, n), out=acc[1:])
-        inverse = pow(BYTE_BASE, -1, 1 << 64)
+        np.cumsum(codes[self.buf] * powers(base, n), out=acc[1:])
+        inverse = pow(base, -1, 1 << 64)
         h = (acc[self.ends] - acc[self.starts]) * powers(inverse, n)[self.starts]
         return mix(h + (self.ends - self.starts).astype(np.uint64))
 

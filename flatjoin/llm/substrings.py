@@ -11,11 +11,13 @@ hash range with its hashes sorted. A batch goes through four steps.
    batch becomes a new run.
 3. *Verify*: documents with contested anchors (new ones and, from the store, indexed ones)
    give two independent hashes of every window that belongs to a contested anchor; the
-   first place of equal windows in (doc_id, start) order stays, every later one repeats.
+   first place of equal windows in (indexed first, doc_id, start) order stays, every later one
+   repeats.
 4. *Remove*: the words that repeating windows cover go; windows are judged on the input.
 
 ``compact`` merges the runs of a hash range. What a task holds is one document group or one
-hash range, both sized from the input. A hash that several documents of one slice share is
+hash range, both sized from the input; ranges are halved as the index grows. A later batch
+reads the index, its own texts and those indexed texts that share an anchor with it. A hash that several documents of one slice share is
 known to be contested: those pairs bypass the merge (they lie in ranges below zero), which
 sees one of them; in step 3 a group sends only its own first places. So a passage in a third of
 all documents adds an entry for each slice or group, not for each document.
@@ -36,11 +38,12 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Words, parts_for, raw_texts, shared_dir, windows
+from .common import Words, estimated_bytes, parts_for, raw_texts, shared_dir, windows, written
 
 WINDOW = 20
 ANCHOR = 8
 GROUP_BYTES = 1 << 20
+RANGE_BYTES = 16 << 20
 RUN_SCHEMA = "bucket int, run bigint, hashes binary, docs binary"
 RESULT_SCHEMA = "doc_id bigint, n_words bigint, n_removed bigint, kept_sha256 string"
 LAST_ID = (1 << 63) - 1
@@ -110,15 +113,46 @@ class FingerprintIndex:
     window: int = WINDOW
     anchor: int = ANCHOR
     runs: list[str] = field(default_factory=list)
+    bytes_held: int = 0
+    cut_to: dict[str, int] = field(default_factory=dict)  # ranges that each run was written with
 
     def read(self, spark: SparkSession) -> DataFrame | None:
-        return spark.read.schema(RUN_SCHEMA).parquet(*self.runs) if self.runs else None
+        """All runs at the present ranges: runs written with fewer are cut, which keeps them sorted."""
+        out = None
+        for ranges in sorted(set(self.cut_to.values())):
+            part = spark.read.schema(RUN_SCHEMA).parquet(*(r for r in self.runs if self.cut_to[r] == ranges))
+            part = part if ranges == self.ranges else _recut(part, self.ranges)
+            out = part if out is None else out.unionByName(part)
+        return out
+
+    def grow(self, batch: DataFrame) -> None:
+        """Count the batch in, and halve the ranges until each has about ``RANGE_BYTES`` of texts."""
+        self.bytes_held += estimated_bytes(batch)
+        while self.ranges * 2 * RANGE_BYTES <= self.bytes_held:
+            self.ranges *= 2
+
+
+def _recut(runs: DataFrame, ranges: int) -> DataFrame:
+    def cut(frames):
+        for batch in frames:
+            columns: list[list] = [[], [], [], []]
+            for bucket, run, hashes, docs in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                h, d = np.frombuffer(hashes, np.uint64), np.frombuffer(docs, np.int64)
+                r = _range_of(h, ranges)
+                r = r if bucket >= 0 else -1 - r
+                for a, b in zip(*_cut(r)):
+                    for c, x in zip(columns, (int(r[a]), run, h[a:b].tobytes(), d[a:b].tobytes())):
+                        c.append(x)
+            yield _rows(columns, RUN_SCHEMA)
+
+    return runs.mapInArrow(cut, RUN_SCHEMA)
 
 
-def _keyed(docs: DataFrame, groups: int) -> DataFrame:
+def _keyed(docs: DataFrame, groups: int, side: int = 0) -> DataFrame:
+    """Documents by group; the groups of the batch (side 1) come after those of the store."""
     doc_id = F.col("doc_id").cast("bigint")
     key = F.coalesce(doc_id, F.lit(LAST_ID)).cast("string").cast("binary")
-    return docs.select((F.crc32(key) % groups).cast("int").alias("grp"), doc_id.alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return docs.select((F.crc32(key) % groups + side * groups).cast("int").alias("grp"), doc_id.alias("doc_id"), F.col("text").cast("string").alias("text"))
 
 
 def _group_of(docs: np.ndarray, groups: int) -> np.ndarray:
@@ -168,9 +202,9 @@ def _fingerprints(keyed: DataFrame, index: FingerprintIndex) -> DataFrame:
 CONTESTED_SCHEMA = "grp int, docs binary, counts binary, hashes binary"
 
 
-def _by_group(h: np.ndarray, d: np.ndarray, groups: int):
+def _by_group(h: np.ndarray, d: np.ndarray, side: np.ndarray, groups: int):
     """(hash, document) pairs packed to one row for each group of documents."""
-    g = _group_of(d, groups)
+    g = _group_of(d, groups) + side * np.int32(groups)
     order = np.lexsort((h, d, g))
     h, d, g = h[order], d[order], g[order]
     columns: list[list] = [[], [], [], []]
@@ -182,29 +216,33 @@ def _by_group(h: np.ndarray, d: np.ndarray, groups: int):
 
 
 def _contested(entries: DataFrame, groups: int) -> DataFrame:
-    """Documents with their contested hashes: those seen in another document or place too."""
+    """Documents with their contested hashes: those that a document of the batch (``run`` 1) has,
+    and another document or place too. What only indexed documents share was settled before."""
 
     def merge(table):
         import pyarrow as pa
 
-        h = np.concatenate([np.frombuffer(x, np.uint64) for x in table.column("hashes").to_pylist()])
+        packed = table.column("hashes").to_pylist()
+        h = np.concatenate([np.frombuffer(x, np.uint64) for x in packed])
         d = np.concatenate([np.frombuffer(x, np.int64) for x in table.column("docs").to_pylist()])
+        side = np.repeat(np.array(table.column("run").to_pylist(), dtype=np.int32), [len(x) // 8 for x in packed])
         order = np.argsort(h, kind="stable")  # the runs are sorted: a merge
-        h, d = h[order], d[order]
-        hit = np.zeros(len(h), dtype=bool)
-        hit[1:] = h[1:] == h[:-1]
-        hit[:-1] |= hit[1:]
-        return pa.Table.from_batches([_by_group(h[hit], d[hit], groups)])
+        h, d, side = h[order], d[order], side[order]
+        begin, end = _cut(h)
+        fresh = np.add.reduceat(side, begin) > 0 if len(h) else np.zeros(0, dtype=bool)
+        hit = np.repeat(fresh & (end - begin > 1), end - begin)
+        return pa.Table.from_batches([_by_group(h[hit], d[hit], side[hit], groups)])
 
     def known(frames):
         for batch in frames:
             hashes, docs = batch.column("hashes").to_pylist(), batch.column("docs").to_pylist()
             for a in range(0, len(hashes), 256):
                 h = np.concatenate([np.frombuffer(x, np.uint64) for x in hashes[a : a + 256]])
-                yield _by_group(h, np.concatenate([np.frombuffer(x, np.int64) for x in docs[a : a + 256]]), groups)
+                d = np.concatenate([np.frombuffer(x, np.int64) for x in docs[a : a + 256]])
+                yield _by_group(h, d, np.ones(len(h), dtype=np.int32), groups)
 
     found = entries.where("bucket >= 0").groupBy("bucket").applyInArrow(merge, CONTESTED_SCHEMA)
-    return found.unionByName(entries.where("bucket < 0").select("hashes", "docs").mapInArrow(known, CONTESTED_SCHEMA))
+    return found.unionByName(entries.where("bucket < 0 and run = 1").select("hashes", "docs").mapInArrow(known, CONTESTED_SCHEMA))
 
 
 def _contested_windows(texts, ids, hashes: dict, index_window: int, anchor: int):
@@ -223,10 +261,9 @@ def _contested_windows(texts, ids, hashes: dict, index_window: int, anchor: int)
 
 
 def _window_keys(words: Words, start: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
-    """Two independent hashes of the windows at ``start``."""
-    _, first = windows(words.hashes, np.zeros(len(words), dtype=np.int8), window)
-    _, second = windows(words.hashes * np.uint64(0xA0761D6478BD642F) ^ (words.hashes >> np.uint64(29)), np.zeros(len(words), dtype=np.int8), window)
-    return first[start], second[start]
+    """Two hashes of the windows at ``start`` that share nothing: both begin at the bytes."""
+    flat = np.zeros(len(words), dtype=np.int8)
+    return windows(words.hashes, flat, window)[1][start], windows(words.second_hashes, flat, window)[1][start]
 
 
 def _by_doc(table) -> dict[int, np.ndarray]:
@@ -253,8 +290,11 @@ VERIFY_SCHEMA = "bucket int, grp int, keys binary, seconds binary, docs binary,
 FLAG_SCHEMA = "grp int, bucket int, flags binary"
 
 
-def _verify(keyed: DataFrame, contested: DataFrame, index: FingerprintIndex) -> DataFrame:
-    """For each group and hash range: which contested windows repeat an earlier one."""
+def _verify(keyed: DataFrame, contested: DataFrame, index: FingerprintIndex, groups: int) -> DataFrame:
+    """For each group and hash range: which contested windows repeat an earlier one.
+
+    Indexed documents (groups below ``groups``) are earlier than the batch, whatever their ids.
+    """
     window, anchor, ranges = index.window, index.anchor, index.ranges
 
     def collect(left, right):
@@ -295,7 +335,8 @@ def _verify(keyed: DataFrame, contested: DataFrame, index: FingerprintIndex) ->
         )
         key = np.concatenate(keys)
         # Rows of a group are in (doc, start) order and a document is in one group.
-        order = np.lexsort((docs, second, key))
+        side = np.repeat(np.array(table.column("grp").to_pylist(), dtype=np.int64) >= groups, sizes)
+        order = np.lexsort((docs, side, second, key))
         again = np.zeros(len(key), dtype=bool)
         again[1:] = (key[order][1:] == key[order][:-1]) & (second[order][1:] == second[order][:-1])
         flags = np.empty(len(key), dtype=bool)
@@ -380,38 +421,50 @@ def open_index(spark: SparkSession, docs: DataFrame, window: int = WINDOW, ancho
     """An empty index whose hash ranges suit documents of this size."""
     if not 0 < anchor <= window:
         raise ValueError("an anchor has 1 to window words")
-    return FingerprintIndex(path or shared_dir(spark, "fingerprints"), parts_for(docs, 16 << 20), window, anchor)
+    return FingerprintIndex(path or shared_dir(spark, "fingerprints"), parts_for(docs, RANGE_BYTES), window, anchor)
 
 
 def ingest(batch: DataFrame, index: FingerprintIndex, store: DataFrame | None = None, group_bytes: int = GROUP_BYTES) -> DataFrame:
     """Deduplicate a batch against the index and itself, and add the batch as a new run.
 
     ``store``: the documents that the index holds, asked for only their contested windows;
-    needed when the index has runs. The result has the batch's rows. Ids of a later batch
-    should be larger than those indexed; if not, a repeat is still removed from the batch,
-    never from the store.
+    needed when the index has runs. The result has the batch's rows alone, whatever ids the store
+    has: an indexed document comes before every document of the batch, also one of the same id
+    or a smaller one, and is never changed.
     """
     spark = batch.sparkSession
     run = f"{index.path}/run-{uuid.uuid4().hex}"
     groups = parts_for(batch, group_bytes)
-    keyed = _keyed(batch, groups)
-    _fingerprints(keyed, index).repartition(index.ranges, "bucket").sortWithinPartitions("bucket").write.option("compression", "zstd").parquet(run)
-    fresh = spark.read.schema(RUN_SCHEMA).parquet(run)
+    index.grow(batch)
     old = index.read(spark)
+    if old is not None and store is None:
+        raise ValueError("an index with runs needs its store to verify")
+    keyed = _keyed(batch, groups, 1)
+    _fingerprints(keyed, index).repartition(index.ranges, "bucket").sortWithinPartitions("bucket").write.option("compression", "zstd").parquet(run)
+    fresh = spark.read.schema(RUN_SCHEMA).parquet(run).withColumn("run", F.lit(1).cast("bigint"))
     index.runs.append(run)
-    contested = _contested(fresh if old is None else old.unionByName(fresh), groups)
-    everything = keyed
-    if old is not None:
-        if store is None:
-            raise ValueError("an index with runs needs its store to verify")
-        # Indexed documents come first whatever their ids: they are offered below all of the batch.
-        everything = keyed.unionByName(_keyed(store, groups))
-    flags = _verify(everything, contested, index)
-    out = _remove(everything, contested, flags, index)
-    if old is not None:
-        fresh_ids = batch.select(F.col("doc_id").cast("bigint").alias("doc_id")).distinct()
-        out = out.join(fresh_ids, out["doc_id"].eqNullSafe(fresh_ids["doc_id"]), "left_semi")
-    return out
+    index.cut_to[run] = index.ranges
+    if old is None:
+        contested = _contested(fresh, groups)
+        flags = _verify(keyed, contested, index, groups)
+        return _remove(keyed, contested, flags, index)
+    # An indexed document that shared an anchor with others of its slice may still be the one whose
+    # window the batch repeats: those entries join the merge, too.
+    every = F.when(F.col("bucket") < 0, -1 - F.col("bucket")).otherwise(F.col("bucket")).cast("int")
+    old = old.select(every.alias("bucket"), F.lit(0).cast("bigint").alias("run"), "hashes", "docs")
+    contested = written(_contested(old.unionByName(fresh), groups), "contested")
+    asked = contested.where(F.col("grp") < groups).select("docs").mapInArrow(_ids, "doc_id bigint").distinct()
+    # A null id is kept as the last id.
+    held = store.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(LAST_ID)).alias("_asked"), "doc_id", "text")
+    held = held.join(asked.withColumnRenamed("doc_id", "_asked"), "_asked", "left_semi")
+    flags = _verify(_keyed(held, groups).unionByName(keyed), contested, index, groups)
+    own = F.col("grp") >= groups
+    return _remove(keyed, contested.where(own), flags.where(own), index)
+
+
+def _ids(frames):
+    for batch in frames:
+        yield _rows([np.concatenate([np.frombuffer(x, np.int64) for x in batch.column(0).to_pylist()] or [np.zeros(0, np.int64)])], "doc_id bigint")
 
 
 def compact(spark: SparkSession, index: FingerprintIndex) -> None:
@@ -430,6 +483,7 @@ def compact(spark: SparkSession, index: FingerprintIndex) -> None:
     path = f"{index.path}/compact-{uuid.uuid4().hex}"
     index.read(spark).groupBy("bucket").applyInArrow(merge, RUN_SCHEMA).write.option("compression", "zstd").parquet(path)
     index.runs[:] = [path]
+    index.cut_to = {path: index.ranges}
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR) -> DataFrame:
