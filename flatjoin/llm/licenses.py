@@ -145,3 +145,26 @@ def scan_licenses(
         F.when(found, best["dice"]).alias("best_dice"),
         F.concat_ws(",", F.array_sort(F.array_distinct(F.transform("_hits", lambda h: h["license"])))).alias("licenses"),
     )
+
+
+def license_sql(templates: dict[str, str] | None = None, threshold: float = THRESHOLD) -> str:
+    """The same scan as SQL over ``documents``, by joins of counted bigrams, without any bounds."""
+    counted: dict[tuple[str, str], int] = {}
+    for k, v in (templates or TEMPLATES).items():
+        for g in template_bigrams(v):
+            pair = (k, g.partition("#")[0])
+            counted[pair] = counted.get(pair, 0) + 1
+    rows = ", ".join(f"('{k}', '{g}', {n})" for (k, g), n in counted.items())
+    return f"""
+WITH templates(license, gram, n) AS (VALUES {rows}), sizes AS (SELECT license, sum(n) AS size FROM templates GROUP BY 1),
+docs AS (SELECT row_number() OVER () AS row, doc_id::BIGINT AS doc_id, lower(coalesce(text, '')) AS body FROM documents),
+pieces AS (SELECT row, unnest(list_concat(regexp_split_to_array(body, '\r?\n'), list_filter(regexp_split_to_array(body, '\n[ \t\r]*\n'), lambda p: contains(p, chr(10))))) AS u FROM docs),
+units AS (SELECT row, row_number() OVER () AS unit, u FROM (SELECT row, trim(regexp_replace(u, '[^a-z0-9]+', ' ', 'g')) AS u FROM pieces) WHERE u <> ''),
+words AS (SELECT row, unit, string_split(u, ' ') AS w FROM units),
+grams AS (SELECT row, unit, len(w) - 1 AS own, unnest(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])) AS gram FROM words),
+counted AS (SELECT row, unit, own, gram, count(*) AS n FROM grams GROUP BY ALL),
+hits AS (SELECT row, license, 2.0::DOUBLE * shared / (own + size) AS dice FROM (
+  SELECT row, unit, own, license, sum(least(c.n, t.n)) AS shared FROM counted c JOIN templates t USING (gram) GROUP BY ALL) JOIN sizes USING (license) WHERE 2.0::DOUBLE * shared / (own + size) >= {threshold}::DOUBLE),
+found AS (SELECT row, count(*) AS n_hits, arg_min(license, (-dice, license)) AS best_license, max(dice) AS best_dice, string_agg(DISTINCT license, ',' ORDER BY license) AS licenses FROM hits GROUP BY 1)
+SELECT doc_id, coalesce(n, 0)::BIGINT AS n_units, coalesce(n_hits, 0)::BIGINT AS n_hits, best_license, best_dice, coalesce(licenses, '') AS licenses
+FROM docs LEFT JOIN (SELECT row, count(*) AS n FROM units GROUP BY 1) USING (row) LEFT JOIN found USING (row)"""

@@ -66,4 +66,5 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """The others score by models, hashes or stored bytes, which SQL has not."""
+    return {"op4_url_filter": urls.judge_sql(), "op6_license_scan": licenses.license_sql()}

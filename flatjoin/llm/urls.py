@@ -16,6 +16,7 @@ is allowed; repeated rows stay; other columns are ignored.
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
 
 import numpy as np
@@ -146,3 +147,20 @@ def judge_urls(
     path = F.regexp_extract(rest, r"^[^/?#]*([^?#]*)", 1)
     chosen = df.select(F.col(id_col).cast("bigint").alias("page_id"), F.translate(host, upper, lower).alias("host"), path.alias("path"))
     return chosen.mapInArrow(judge, SCHEMA)
+
+
+def judge_sql(rules=RULES, globs=METHOD_GLOBS) -> str:
+    """The same verdicts as SQL over ``pages``: rules by string tests, globs as regular expressions."""
+    quote = lambda x: "'" + x.replace("'", "''") + "'"
+    listed = ", ".join(f"({quote(r.host)}, {quote(r.path)}, {quote(r.verdict)}, {k})" for k, r in enumerate(rules))
+    shapes = ", ".join(f"({quote(g)}, {quote('^' + re.escape(g).replace(re.escape('*'), '.*').replace(re.escape('?'), '.') + '$')}, {k})" for k, g in enumerate(globs))
+    return f"""
+WITH rules(host, path, verdict, k) AS (VALUES {listed}), shapes(label, expression, k) AS (VALUES {shapes}),
+cut AS (SELECT page_id::BIGINT AS page_id, CASE WHEN contains(url, '://') THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest FROM pages),
+parts AS (SELECT row_number() OVER () AS row, page_id, translate(regexp_extract(rest, '^([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+  regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM cut),
+fits AS (SELECT row, arg_min(r.host || r.path, (-length(r.host || r.path), k)) AS rule, arg_min(r.verdict, (-length(r.host || r.path), k)) AS verdict
+  FROM parts p JOIN rules r ON (p.host = r.host OR ends_with(p.host, '.' || r.host)) AND starts_with(p.path, r.path) GROUP BY row),
+ours AS (SELECT row, arg_min(label, k) AS held FROM parts JOIN shapes ON host <> '' AND regexp_matches(host, expression, 's') GROUP BY row)
+SELECT page_id, host, path, rule, coalesce(verdict, CASE WHEN held IS NULL THEN 'allow' ELSE 'block' END) AS verdict, held AS "glob"
+FROM parts LEFT JOIN fits USING (row) LEFT JOIN ours USING (row)"""
