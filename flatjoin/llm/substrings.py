@@ -440,7 +440,9 @@ def ingest(batch: DataFrame, index: FingerprintIndex, store: DataFrame | None =
     if old is not None and store is None:
         raise ValueError("an index with runs needs its store to verify")
     keyed = _keyed(batch, groups, 1)
-    _fingerprints(keyed, index).repartition(index.ranges, "bucket").sortWithinPartitions("bucket").write.option("compression", "zstd").parquet(run)
+    # Pairs known to be contested need no meeting place: a passage that every slice has is spread.
+    spread = F.when(F.col("bucket") < 0, F.xxhash64("docs"))
+    _fingerprints(keyed, index).repartition(index.ranges, "bucket", spread).sortWithinPartitions("bucket").write.option("compression", "zstd").parquet(run)
     fresh = spark.read.schema(RUN_SCHEMA).parquet(run).withColumn("run", F.lit(1).cast("bigint"))
     index.runs.append(run)
     index.cut_to[run] = index.ranges
