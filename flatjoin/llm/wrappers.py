@@ -44,6 +44,7 @@ from .common import written
 SAMPLE_PAGES = 6
 SALTS = 64
 BROADCAST_BYTES = 32 << 20
+SAMPLE_ROW_BYTES = 512  # of a sampled page's host and id, with what holds them
 MAX_DEPTH = 60
 PAGE_DEPTH = 400
 ALIGN_CELLS = 250_000
@@ -578,8 +579,10 @@ def infer_wrappers(pages: DataFrame, sample: int = SAMPLE_PAGES, salts: int = SA
     whole = Window.partitionBy("host").orderBy("_h", "page_id")
     picked = thin.withColumn("_r", F.row_number().over(whole)).where(F.col("_r") <= sample).select("host", "page_id", "_r")
     picked = written(picked, "sample")
+    # A few short rows for each host: sent to the pages where they are few enough, else joined by host.
+    few = picked.count() * SAMPLE_ROW_BYTES <= BROADCAST_BYTES
     bodies = pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.col("html").cast("string").alias("html"), page_host(F.col("url")).alias("host"))
-    bodies = bodies.join(picked.hint("shuffle_hash"), ["host", "page_id"])
+    bodies = bodies.join(F.broadcast(picked) if few else picked.hint("shuffle_hash"), ["host", "page_id"])
 
     def learn(table):
         import pyarrow as pa
