@@ -43,33 +43,33 @@ def main() -> None:
     load = time.monotonic() - began
     seconds: dict[str, float] = {}
     rows: dict[str, int] = {}
-    shuffled: dict[str, int] = {}
+    shuffled: dict[tuple[str, str], int] = {}
     jobs: dict[str, str] = {}
 
-    def timed(name: str, family: str, runs: int = RUNS) -> float:
-        if family in PLANNED:
-            jobs[f"{name}_{family}"] = group_jobs(translate(bench.plan(name, family))).label
-        took = []
-        for _ in range(runs):
-            start = time.monotonic()
-            measured = run_measures(bench.run(name, family))
-            took.append(time.monotonic() - start)
-            n = measured["rows"]
-            if rows.setdefault(name, n) != n:
-                raise AssertionError(f"{name} under {family}: {n} rows, {rows[name]} before")
-        shuffled[family] = shuffled.get(family, 0) + int(measured["shuffle_bytes"])
-        return round(median(took), 3)
+    def once(name: str, family: str) -> float:
+        start = time.monotonic()
+        measured = run_measures(bench.run(name, family))
+        took = time.monotonic() - start
+        n = measured["rows"]
+        if rows.setdefault(name, n) != n:
+            raise AssertionError(f"{name} under {family}: {n} rows, {rows[name]} before")
+        shuffled[name, family] = int(measured["shuffle_bytes"])
+        return took
 
     with star_settings(spark):
         for family in PLANNED:  # warm-up
-            timed("w03", family, 1)
-        shuffled.clear()
+            once("w03", family)
         for name in bgp.TRAITS:
+            took: dict[str, list[float]] = {f: [] for f in PLANNED}
+            for k in range(RUNS):  # each family is first once: what is first pays for the others
+                for family in PLANNED[k % 3 :] + PLANNED[: k % 3]:
+                    took[family].append(once(name, family))
             for family in PLANNED:
-                seconds[name if family == "flat" else f"{name}_{family}"] = timed(name, family)
+                jobs[f"{name}_{family}"] = group_jobs(translate(bench.plan(name, family))).label
+                seconds[name if family == "flat" else f"{name}_{family}"] = round(median(took[family]), 3)
         for family in SYSTEMS:
             for name in bgp.TRAITS:
-                seconds[f"{name}_{family}"] = timed(name, family, 1)
+                seconds[f"{name}_{family}"] = round(once(name, family), 3)
     total = {f: round(sum(seconds[name if f == "flat" else f"{name}_{f}"] for name in bgp.TRAITS), 3) for f in (*PLANNED, *SYSTEMS)}
     print(
         json.dumps(
@@ -81,7 +81,7 @@ def main() -> None:
                 "sf": sf_dir.rstrip("/").rsplit("sf", 1)[-1],
                 "totals": total,
                 "speedup_of_flat": {f: round(t / total["flat"], 2) for f, t in total.items()},
-                "shuffle_bytes": shuffled,
+                "shuffle_bytes": {f: sum(n for (_, g), n in shuffled.items() if g == f) for f in (*PLANNED, *SYSTEMS)},
                 "rows": rows,
                 "jobs": jobs,
                 "load_seconds": round(load, 3),
