@@ -13,8 +13,10 @@ import time
 from statistics import median
 
 PLANNED = ("flat", "bushy", "linear")
-SYSTEMS = ("k_hop", "indexed", "sql")  # one run each: orders of magnitude, not per cents
+SYSTEMS = ("sql", "indexed", "k_hop")  # one run each: orders of magnitude, not per cents
 RUNS = 3
+#: Beyond these seconds a query is run once, and further systems are left out and so reported.
+BUDGET_S = 150
 
 
 def main() -> None:
@@ -61,16 +63,20 @@ def main() -> None:
             once("w03", family)
         for name in bgp.TRAITS:
             took: dict[str, list[float]] = {f: [] for f in PLANNED}
-            for k in range(RUNS):  # each family is first once: what is first pays for the others
+            for k in range(RUNS if time.monotonic() - began < BUDGET_S else 1):  # each family is first once
                 for family in PLANNED[k % 3 :] + PLANNED[: k % 3]:
                     took[family].append(once(name, family))
             for family in PLANNED:
                 jobs[f"{name}_{family}"] = group_jobs(translate(bench.plan(name, family))).label
                 seconds[name if family == "flat" else f"{name}_{family}"] = round(median(took[family]), 3)
+        done = list(PLANNED)
         for family in SYSTEMS:
+            if time.monotonic() - began > BUDGET_S:
+                break
+            done.append(family)
             for name in bgp.TRAITS:
                 seconds[f"{name}_{family}"] = round(once(name, family), 3)
-    total = {f: round(sum(seconds[name if f == "flat" else f"{name}_{f}"] for name in bgp.TRAITS), 3) for f in (*PLANNED, *SYSTEMS)}
+    total = {f: round(sum(seconds[name if f == "flat" else f"{name}_{f}"] for name in bgp.TRAITS), 3) for f in done}
     print(
         json.dumps(
             {
@@ -81,7 +87,8 @@ def main() -> None:
                 "sf": sf_dir.rstrip("/").rsplit("sf", 1)[-1],
                 "totals": total,
                 "speedup_of_flat": {f: round(t / total["flat"], 2) for f, t in total.items()},
-                "shuffle_bytes": {f: sum(n for (_, g), n in shuffled.items() if g == f) for f in (*PLANNED, *SYSTEMS)},
+                "shuffle_bytes": {f: sum(n for (_, g), n in shuffled.items() if g == f) for f in done},
+                "left_out": [f for f in SYSTEMS if f not in done],
                 "rows": rows,
                 "jobs": jobs,
                 "load_seconds": round(load, 3),
