@@ -3,8 +3,8 @@
 Base spans (assignments, access identifiers, long hexadecimal runs) are always reported. On
 top, the parts of multipart credentials are collected: identifiers, secret-like strings
 and endpoints. An interval join inside each scope (a paragraph) links a secret-like string
-to the nearest identifier and endpoint; a weak candidate that meets no complementary part is
-not reported. The scan and the redaction join over the whole scope, unless the caller sets a
+to the nearest identifier and endpoint outside itself; a weak candidate that meets no complementary
+part is not reported. The scan and the redaction join over the whole scope, unless the caller sets a
 ``reach`` in code points. Each text is read whole.
 
 Defined cases: a null text is empty; a null id stays null; repeated rows give repeated rows;
@@ -67,14 +67,19 @@ def entropy(value: str) -> float:
     return -sum(k / n * math.log2(k / n) for k in Counter(value).values())
 
 
-def _nearest(at: int, scope: int, points: list[tuple[int, int]], reach: int | None) -> int | None:
-    """Nearest of the sorted (scope, position) points in the same scope, within reach if one is set."""
+def _nearest(own: tuple[int, int], scope: int, points: list[tuple[int, int, int]], reach: int | None) -> int | None:
+    """Start of the nearest of the sorted (scope, start, end) points in the same scope, within reach
+    if one is set; a point that shares characters with ``own`` is no other part and is passed over."""
+    at, end = own
     low = bisect_left(points, (scope, -math.inf if reach is None else at - reach))
-    high = bisect_right(points, (scope, math.inf if reach is None else at + reach))
-    if low == high:
-        return None
-    mid = bisect_left(points, (scope, at))
-    near = [points[k][1] for k in (mid - 1, mid) if low <= k < high]
+    high = bisect_right(points, (scope, math.inf if reach is None else at + reach, math.inf))
+    left = right = bisect_left(points, (scope, at))
+    left -= 1
+    while left >= low and points[left][2] > at:
+        left -= 1
+    while right < high and points[right][1] < end:
+        right += 1
+    near = [points[k][1] for k in (left, right) if low <= k < high]
     return min(near, key=lambda p: (abs(p - at), p)) if near else None
 
 
@@ -97,19 +102,17 @@ def linked_spans(
             continue
         if entropy(m.group()) >= WEAK_BITS and not m.group().isalpha():
             secrets.append((m.start(), 4, m.end()))
-    id_points = sorted((place(s), s) for s, _, _ in ids)
-    name_points = sorted((place(s), s) for s, _, _ in named)
-    end_points = sorted((place(s), s) for s, _, _ in ends)
+    id_points = sorted((place(s), s, e) for s, _, e in ids)
+    name_points = sorted((place(s), s, e) for s, _, e in named)
+    end_points = sorted((place(s), s, e) for s, _, e in ends)
     by_start = {s: x for x in [*named, *ends] for s in (x[0],)}
     added: set[tuple[int, int, int]] = set()
     links = []
     for s, k, e in sorted(secrets):
         scope = place(s)
-        ident = _nearest(s, scope, id_points, reach)
-        name = _nearest(s, scope, name_points, reach)
-        where = _nearest(s, scope, end_points, reach)
-        if name is not None and s - name == 0:
-            name = None
+        ident = _nearest((s, e), scope, id_points, reach)
+        name = _nearest((s, e), scope, name_points, reach)
+        where = _nearest((s, e), scope, end_points, reach)
         # Complementary: an access identifier, or a user name together with an endpoint.
         if ident is None and (name is None or where is None):
             continue
