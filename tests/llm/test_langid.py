@@ -1,4 +1,7 @@
 import math
+import random
+import re
+from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
@@ -122,3 +125,57 @@ def test_folding_keeps_letters_apart():
     model = langid.KneserNey({"x": ["iisıſs σς"] * 2}, order=2)
     symbols = lambda t: model.symbols([t])[0].tolist()
     assert symbols("ISΣ") == symbols("isσ") and symbols("i") != symbols("ı") and symbols("s") != symbols("ſ")
+
+
+class PlainKneserNey:
+    """The same model from its definition: strings, dictionaries and one recursion."""
+
+    def __init__(self, texts, letters, size, order, d):
+        self.letters, self.size, self.order, self.d = letters, size, order, d
+        self.count = {order: Counter(g for t in texts for g in self.grams(t))}
+        for n in range(order - 1, 0, -1):
+            self.count[n] = Counter(g[1:] for g in self.count[n + 1])  # kinds of symbols before it
+        self.after = {n: defaultdict(Counter) for n in self.count}
+        for n, grams in self.count.items():
+            for g, k in grams.items():
+                self.after[n][g[:-1]][g[-1]] += k
+
+    def grams(self, text):
+        folded = "".join(c if c in self.letters else "?" if c.isalpha() else " " for c in text.lower())
+        folded = re.sub(" +", " ", f" {folded} ")
+        return [folded[i : i + self.order] for i in range(len(folded) - self.order + 1)]
+
+    def p(self, gram):
+        n = len(gram)
+        if not n:
+            return 1 / self.size
+        seen = self.after[n].get(gram[:-1])
+        if not seen:
+            return self.p(gram[1:])
+        total = sum(seen.values())
+        return max(seen[gram[-1]] - self.d, 0) / total + self.d * len(seen) / total * self.p(gram[1:])
+
+    def entropy(self, text):
+        grams = self.grams(text)
+        return -sum(math.log(self.p(g)) for g in grams) / len(grams)
+
+
+def test_entropies_and_choices_equal_a_plain_model(documents):
+    by_lang = defaultdict(list)
+    for r in documents.where("text is not null and lang is not null").orderBy("doc_id").collect():
+        by_lang[r["lang"]].append(r["text"])
+    fit = {x: texts[:6] for x, texts in by_lang.items()}
+    model = langid.KneserNey(fit)
+    size = max(langid.SYMBOLS, len(model.alphabet) + 2)
+    plain = [PlainKneserNey(fit[x], set(model.alphabet), size, langid.ORDER, 0.75) for x in model.langs]
+    rng = random.Random(2)
+    texts = [t[a : a + 200] for ts in by_lang.values() for t in ts[6:16] for a in [rng.randrange(max(1, len(t) - 200))]]
+    texts += ["ab", "Ünknown λ letters 12,5 ... and MORE", " x1y2z3 " * 20]
+    assert len(model.langs) > 2 and len(texts) > 30
+    for text, (lang, _, entropy, _) in zip(texts, model.judge(texts), strict=True):
+        if len(plain[0].grams(text)) == 0:
+            continue
+        want = [m.entropy(text) for m in plain]
+        assert entropy == pytest.approx(min(want), rel=1e-5)
+        if sorted(want)[1] - min(want) > 1e-4:
+            assert lang == model.langs[want.index(min(want))]
