@@ -40,6 +40,8 @@ RECALL = 0.999
 DEPTH = 2
 NODE_LIMIT = 1500
 BLOCK_SHINGLES = 3_000_000
+#: A bit map of the rows whose texts are needed is sent to the scan for up to so many rows (64 MB).
+FILTER_ROWS = 1 << 24
 LAST_ID = (1 << 63) - 1
 SET_SCHEMA = "key bigint, tie bigint, d1 bigint, d2 bigint, n bigint, sketch binary"
 
@@ -294,6 +296,35 @@ def _exact(groups: DataFrame, similarity: float) -> DataFrame:
     return groups.groupBy("component", "cell").applyInArrow(compare, LINK_SCHEMA)
 
 
+def _sieve(texts: DataFrame, members: DataFrame, most: int = FILTER_ROWS) -> DataFrame:
+    """``texts`` without most of the rows that are not in ``members``, before they are shuffled.
+
+    One bit in 16 at most is set, so that about one other row in 16 passes; the join after it is
+    exact. Beyond ``most`` members every row passes.
+    """
+    n = members.count()
+    if n > most:
+        return texts
+    size = 1 << max(6, (16 * n).bit_length())
+    place = F.pmod(F.xxhash64("key", "tie"), F.lit(size))
+    word = F.shiftright(place, 6).alias("word")
+    bit = F.call_function("shiftleft", F.lit(1).cast("bigint"), (place % 64).cast("int")).alias("bit")
+    # Bits come together on the executors: a row for each word of the map, not for each member.
+    found = members.select(word, bit).groupBy("word").agg(F.bit_or("bit").alias("bits")).toArrow()
+    words = np.zeros(size >> 6, dtype=np.uint64)
+    words[np.asarray(found.column("word"))] = np.asarray(found.column("bits")).view(np.uint64)
+    shared = texts.sparkSession.sparkContext.broadcast(words)
+
+    @F.pandas_udf("boolean")
+    def may_hold(places):
+        import pandas as pd
+
+        p = places.to_numpy().astype(np.uint64)
+        return pd.Series((shared.value[p >> np.uint64(6)] >> (p & np.uint64(63))) & np.uint64(1) == 1)
+
+    return texts.where(may_hold(place))
+
+
 def similarity_classes(
     docs: DataFrame, similarity: float = SIMILARITY, recall: float = RECALL, depth: int = DEPTH, limit: int = NODE_LIMIT, block_shingles: int = BLOCK_SHINGLES
 ) -> DataFrame:
@@ -309,7 +340,7 @@ def similarity_classes(
     members = written(members, "members")
 
     def load(frames):
-        for batch in frames:
+        for batch in batches_of(frames, chars=2 << 20):
             first, h = shingle_sets(raw_texts(batch.column(5)))
             yield _batch(
                 [batch.column(0), batch.column(1), batch.column(2), batch.column(3), batch.column(4), [h[a:b].tobytes() for a, b in zip(first, first[1:])]],
@@ -318,7 +349,7 @@ def similarity_classes(
 
     total = members.groupBy("component").agg(F.count("*").alias("members"), F.sum("n").alias("shingles"))
     members = members.drop("n").join(total, "component")  # before the texts come: they move once
-    texts = keyed(docs).join(members.hint("shuffle_hash"), ["key", "tie"]).select("rep", "component", "copies", "text", "members", "shingles")
+    texts = _sieve(keyed(docs), members).join(members.hint("shuffle_hash"), ["key", "tie"]).select("rep", "component", "copies", "text", "members", "shingles")
     texts = blocked(texts, F.greatest(F.ceil(F.col("members") / limit), F.ceil(F.col("shingles") / block_shingles)))
     loaded = texts.select("rep", "component", "copies", "cell", "side", "text").mapInArrow(
         load, "rep bigint, component bigint, copies bigint, cell int, side int, hashes binary"

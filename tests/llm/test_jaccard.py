@@ -116,3 +116,12 @@ def test_a_pair_with_an_empty_block_counts_nothing_again(spark):
         rows = [(1, " ".join(words)), (2, " ".join([*words, "more"]))]
         found = jaccard.similarity_classes(spark.createDataFrame(rows, "doc_id bigint, text string"), block_shingles=300)
         assert [r["n_links"] for r in found.collect()] == [1, 1]
+
+
+def test_the_sieve_passes_every_member_and_few_others(spark):
+    rows = spark.range(20_000).selectExpr("id AS key", "xxhash64(id) AS tie", "cast(id AS string) AS text")
+    members = rows.where("key % 10 = 0").select("key", "tie")
+    passed = {r["key"] for r in jaccard._sieve(rows, members).collect()}
+    assert passed >= set(range(0, 20_000, 10)) and len(passed) < 2_000 + 18_000 / 10
+    assert jaccard._sieve(rows, members, most=10).count() == 20_000  # too many for the map: all pass
+    assert jaccard._sieve(rows, members.limit(0)).count() == 0
