@@ -51,14 +51,14 @@ def write_hop_store(triples: DataFrame, k: int = 2, parts: int = 8, name: str |
     """Triples by part: those of a part's own subjects, then of what they point at, k-1 times."""
     name = name or f"hops_{uuid.uuid4().hex}"
     spo = triples.select("s", "p", "o")
+    # Which subjects a part holds is settled first, so no triple is ever compared to another.
     own = spo.select(home(F.col("s"), parts).alias("part"), "s").distinct()
-    held = None
-    for _ in range(k):
+    members = own
+    for _ in range(k - 1):
         # A part asks for a subject once, however many of its triples point there.
-        step = own.join(spo, "s").select("part", "s", "p", "o")
-        held = step if held is None else held.unionByName(step)
-        own = step.select("part", F.col("o").alias("s")).distinct()
-    held = held.distinct().repartition(parts, "part")
+        own = own.join(spo, "s").select("part", F.col("o").alias("s")).distinct()
+        members = members.unionByName(own).distinct()
+    held = members.join(spo, "s").select("part", "s", "p", "o").repartition(parts, "part")
     held.write.partitionBy("p").bucketBy(parts, "part").sortBy("s").mode("overwrite").saveAsTable(name)
     return HopStore(triples.sparkSession, name, parts, k)
 
@@ -83,22 +83,28 @@ def fragments(query: BgpQuery, k: int = 2) -> list[Fragment]:
 
 
 def _connected(query: BgpQuery, own: list[int], root: str) -> tuple[int, ...]:
-    """The patterns in an order that starts at the root and always shares a variable."""
+    """The patterns in an order that starts at the root and always shares a variable: what only
+    filters comes first, then the root's other patterns, then the next step's."""
     first = next(i for i in own if str(query.patterns[i].s) == root)
     order, have = [first], set(query.variable_sets[first])
     while True:
-        more = next((i for i in own if i not in order and query.variable_sets[i] & have), None)
-        if more is None:
+        more = [i for i in own if i not in order and query.variable_sets[i] & have]
+        if not more:
             return tuple(order)
-        order.append(more)
-        have |= query.variable_sets[more]
+        best = min(more, key=lambda i: (not query.variable_sets[i] <= have, str(query.patterns[i].s) != root, i))
+        order.append(best)
+        have |= query.variable_sets[best]
 
 
-def run_fragment(query: BgpQuery, fragment: Fragment, store: HopStore) -> DataFrame:
-    """Answers of one fragment: joins within parts, exchanges none."""
+def run_fragment(query: BgpQuery, fragment: Fragment, store: HopStore, wanted: frozenset[str] | None = None) -> DataFrame:
+    """Answers of one fragment: joins within parts, exchanges none.
+
+    ``wanted``: variables that others ask for. What neither they nor the fragment's later patterns
+    need is dropped at once and the rest made distinct, inside the part too.
+    """
     store.spark.conf.set(COPARTITION, "false")
-    out = None
-    for i in fragment.patterns:
+    out, have = None, frozenset()
+    for k, i in enumerate(fragment.patterns):
         pattern = query.patterns[i]
         df = store.table()
         if str(pattern.s) == fragment.root:
@@ -107,20 +113,27 @@ def run_fragment(query: BgpQuery, fragment: Fragment, store: HopStore) -> DataFr
             df = df.where(F.col("p") == pattern.p.value)
         df = bind(df, pattern, (F.col("part").alias(PART),))
         out = df if out is None else out.join(df, sorted(set(out.columns) & set(df.columns)))
+        have |= query.variable_sets[i]
+        if wanted is not None:
+            kept = have & wanted.union(*(query.variable_sets[j] for j in fragment.patterns[k + 1 :]))
+            if kept < have:
+                out, have = out.select(PART, *sorted(kept)).distinct(), kept
     return out.drop(PART)
 
 
 def run_k_hop(query: BgpQuery, store: HopStore) -> DataFrame:
     """Fragments joined left to right; a connected one next."""
-    open_parts = [(frozenset().union(*(query.variable_sets[i] for i in f.patterns)), f) for f in fragments(query, store.hops)]
+    found = [(frozenset().union(*(query.variable_sets[i] for i in f.patterns)), f) for f in fragments(query, store.hops)]
+    # Of each fragment its variables that the answer or another fragment has.
+    open_parts = [(vs & frozenset(query.select).union(*(x for x, g in found if g is not f)), f) for vs, f in found]
     have, first = open_parts.pop(0)
-    out = run_fragment(query, first, store)
+    out = run_fragment(query, first, store, have)
     while open_parts:
         k = next((k for k, (vs, _) in enumerate(open_parts) if vs & have), 0)
         vs, f = open_parts.pop(k)
-        df = run_fragment(query, f, store)
+        df = run_fragment(query, f, store, vs)
         shared = sorted(have & vs)
-        out = out.join(df, shared)
+        out = out.join(df, shared) if shared else out.crossJoin(df)
         have |= vs
         wanted = frozenset(query.select).union(*(x for x, _ in open_parts)) if open_parts else frozenset(query.select)
         if not have <= wanted:

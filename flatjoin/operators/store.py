@@ -8,6 +8,7 @@ copies bucketed on it, so their join moves nothing. Rare properties share one pa
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable, Iterable
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -94,6 +95,69 @@ def write_triple_store(triples: DataFrame, prefix: str | None = None, buckets: i
     return TripleStore(spark, prefix, buckets, heavy)
 
 
+class PropertyStore:
+    """The three-way store loaded by property: a copy is written when a pattern first reads it.
+
+    ``make`` gives a property's (s, o) set. A query waits for its own properties, in the copies
+    that its plans place patterns in, and for no others.
+    """
+
+    def __init__(self, spark: SparkSession, make: Callable[[str], DataFrame], properties: Iterable[str], buckets: int = 8):
+        self.spark, self.make, self.properties, self.buckets = spark, make, tuple(properties), buckets
+        self.prefix = f"triples_{uuid.uuid4().hex}"
+        self._written: dict[tuple[str, str], str] = {}
+        self._leaves: dict[tuple[TriplePattern, str], DataFrame] = {}
+        self._single: dict[str, bool] = {}
+
+    def name(self, p: str, placement: str = "s") -> str:
+        """Table of a property's copy; later copies are made from the first one."""
+        if (p, placement) not in self._written:
+            first = next((t for (q, _), t in self._written.items() if q == p), None)
+            df = self.spark.table(first).select("s", "p", "o") if first else self.make(p).select("s", F.lit(p).alias("p"), "o").distinct()
+            split = ["type_obj_bucket"] if p == "type" and placement == "p" else []
+            if split:
+                df = df.withColumn("type_obj_bucket", F.col("o"))
+            name = f"{self.prefix}_{p.lower()}_by_{placement}"
+            df.repartition(self.buckets, placement).write.partitionBy(*split).bucketBy(self.buckets, placement).sortBy(placement).saveAsTable(name)
+            self._written[p, placement] = name
+        return self._written[p, placement]
+
+    def triples(self, properties: Iterable[str] | None = None) -> DataFrame:
+        """(s, p, o) of the properties; of all without a choice."""
+        out = None
+        for p in properties if properties is not None else self.properties:
+            own = self.spark.table(self.name(p)).select("s", "p", "o")
+            out = own if out is None else out.unionByName(own)
+        return out
+
+    def leaf(self, pattern: TriplePattern, placement: str) -> DataFrame:
+        """Bindings of a pattern, read from one copy; made once for each pattern and copy."""
+        key = (pattern, placement or "s")
+        if key not in self._leaves:
+            if isinstance(pattern.p, Var):
+                df, files = self.triples(), None
+            elif pattern.p.value not in self.properties:
+                df, files = self.triples(self.properties[:1]), None  # the pattern's test on p keeps none
+            else:
+                df = self.spark.table(self.name(pattern.p.value, key[1]))
+                files = f"type_obj_bucket = '{pattern.o.value}'" if "type_obj_bucket" in df.columns and not isinstance(pattern.o, Var) else None
+            self._leaves[key] = bind(df, pattern, only=files)
+        return self._leaves[key]
+
+    def single_valued(self, p: str) -> bool:
+        """Whether every subject has one object only, by an exact count over the subject copy."""
+        if p not in self._single:
+            most = self.spark.table(self.name(p)).groupBy("s").count().agg(F.max("count")).first()[0]
+            self._single[p] = (most or 0) <= 1
+        return self._single[p]
+
+    def drop(self) -> None:
+        for name in self._written.values():
+            self.spark.sql(f"DROP TABLE IF EXISTS {name}")
+        self._written.clear()
+        self._leaves.clear()
+
+
 def encode_terms(triples: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(terms(id, term), triples with ids): a dictionary without collisions.
 
