@@ -52,39 +52,60 @@ def stream_stream_join(left: DataFrame, right: DataFrame, within: str = "1 hour"
     return a.join(b, on, how)
 
 
-def complete_stars(triples: DataFrame, arms: list[str], keep: str = "1 hour") -> DataFrame:
-    """Subjects once every arm has arrived: state by subject holds the arms seen so far.
+#: Subjects are dealt over so many groups of state.
+STATE_GROUPS = 256
+
+
+def complete_stars(triples: DataFrame, arms: list[str], keep: str = "1 hour", groups: int = STATE_GROUPS) -> DataFrame:
+    """Subjects once every arm has arrived: the arms seen so far are held as state.
 
     A subject's state goes when the watermark has passed its last triple by ``keep``; an arm that
-    comes later than that starts anew. ``triples`` has a ``ts`` under a watermark.
+    comes later than that starts anew. ``triples`` has a ``ts`` under a watermark. Subjects are
+    dealt by hash over ``groups``; a group's open subjects are one state, so a batch is worked off
+    in a call for each group and not in one for each subject.
     """
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     wanted = sorted(arms)
     amount, unit = keep.split()
     wait = int(amount) * {"second": 1, "minute": 60, "hour": 3600, "day": 86400}[unit.rstrip("s")] * 1000
+    count = len(wanted)
 
     def step(key, frames: Iterator, state: GroupState):
         import pandas as pd
 
-        if state.hasTimedOut:
+        # subject -> [arm, arm, ..., time when its state goes]
+        names, values, ends = state.get if state.exists else ([], [], [])
+        now, found = state.getCurrentWatermarkMs(), []
+        held = {s: [*values[k * count : (k + 1) * count], ends[k]] for k, s in enumerate(names) if ends[k] > now}
+        place = {p: k for k, p in enumerate(wanted)}
+        for frame in () if state.hasTimedOut else frames:
+            times = (frame["ts"].astype("datetime64[ns]").astype("int64") // 1_000_000).tolist()
+            for s, p, o, t in zip(frame["s"].tolist(), frame["p"].tolist(), frame["o"].tolist(), times):
+                own = held.get(s)
+                if own is None:
+                    own = held[s] = [None] * count + [0]
+                own[count] = max(own[count], t + wait, now + 1)
+                k = place.get(p)
+                if k is not None:
+                    if own[k] is None:
+                        own[k] = o
+                        if None not in own[:count]:
+                            found.append(s)
+                    else:
+                        own[k] = min(o, own[k])
+        arrived = [",".join(f"{p}={held[s][k]}" for k, p in enumerate(wanted)) for s in found]
+        if held:
+            state.update((list(held), [v for x in held.values() for v in x[:count]], [x[count] for x in held.values()]))
+            state.setTimeoutTimestamp(max(min(x[count] for x in held.values()), now + 1))
+        elif state.exists:
             state.remove()
-            return
-        held = state.get if state.exists else ([], [], 0)
-        seen, last = dict(zip(held[0], held[1])), held[2]
-        done = len(seen) == len(wanted)
-        for frame in frames:
-            last = max(last, int(frame["ts"].max().timestamp() * 1000))
-            for p, o in zip(frame["p"], frame["o"]):
-                if p in wanted:
-                    seen[p] = min(o, seen.get(p, o))
-        state.update((list(seen), list(seen.values()), last))
-        state.setTimeoutTimestamp(max(last + wait, state.getCurrentWatermarkMs() + 1))
-        if len(seen) == len(wanted) and not done:
-            yield pd.DataFrame({"s": [key[0]], "arms": [",".join(f"{p}={seen[p]}" for p in wanted)]})
-
-    return triples.groupBy("s").applyInPandasWithState(
-        step, "s string, arms string", "p array<string>, o array<string>, last bigint", "append", GroupStateTimeout.EventTimeTimeout
+        if found:
+            yield pd.DataFrame({"s": found, "arms": arrived})
+
+    dealt = triples.select("s", "p", "o", "ts", F.pmod(F.xxhash64("s"), F.lit(groups)).alias("g"))
+    return dealt.groupBy("g").applyInPandasWithState(
+        step, "s string, arms string", "s array<string>, o array<string>, until array<bigint>", "append", GroupStateTimeout.EventTimeTimeout
     )
 
 

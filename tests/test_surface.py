@@ -55,3 +55,27 @@ def test_ntriples_data_source(spark, tmp_path):
     assert sorted(map(tuple, spark.read.format("ntriples").load(str(tmp_path)).collect())) == want
     assert sorted(map(tuple, ntriples.read_ntriples(spark, str(tmp_path)).collect())) == want
     assert spark.read.format("ntriples").option("keep_bad", "true").load(str(tmp_path)).count() == 3
+
+
+def test_stars_over_batches(spark, tmp_path):
+    """Arms of one subject in several batches, a subject whose state has gone, many subjects in one group."""
+    from datetime import datetime, timedelta
+
+    from flatjoin.streaming import star
+
+    at = datetime(2024, 1, 1)
+    schema = "s string, p string, o string, ts timestamp"
+    batches = [
+        [("a", "x", "2", 0), ("a", "x", "1", 1), ("b", "x", "1", 0), ("c", "x", "1", 0), ("c", "y", "1", 0), ("d", "z", "1", 0)],
+        [("a", "y", "5", 10), ("c", "x", "0", 10), ("d", "x", "1", 10)],
+        [("e", "x", "1", 300)],
+        [("b", "y", "1", 300), ("e", "y", "1", 301), ("a", "x", "9", 301)],
+    ]
+    for k, batch in enumerate(batches):
+        made = [(s, p, o, at + timedelta(minutes=m)) for s, p, o, m in batch]
+        spark.createDataFrame(made, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    for groups in (1, 16):
+        stream = star.event_stream(spark, str(tmp_path / "in"), spark.createDataFrame([], schema).schema).withWatermark("ts", "10 minutes")
+        got = sorted(map(tuple, star.run_to_table(star.complete_stars(stream, ["x", "y"], groups=groups), f"stars{groups}").collect()))
+        # b's first arm went with its state before the second came; a and c are told once.
+        assert got == [("a", "x=1,y=5"), ("c", "x=1,y=1"), ("e", "x=1,y=1")], got
