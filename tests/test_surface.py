@@ -79,3 +79,9 @@ def test_stars_over_batches(spark, tmp_path):
         got = sorted(map(tuple, star.run_to_table(star.complete_stars(stream, ["x", "y"], groups=groups), f"stars{groups}").collect()))
         # b's first arm went with its state before the second came; a and c are told once.
         assert got == [("a", "x=1,y=5"), ("c", "x=1,y=1"), ("e", "x=1,y=1")], got
+
+
+@pytest.mark.parametrize("name", ["bounds_table", "clique_table", "option_comparison", "plan_counts_chain", "plan_counts_micro", "plan_counts_workload", "udf_canonical_plan", "udtf_bgp_plans"])
+def test_studies_read_a_given_table(name, spark, small):
+    plan = QUERIES[name](spark, small)._jdf.queryExecution().optimizedPlan().toString()
+    assert "parquet" in plan and "Relation" in plan
