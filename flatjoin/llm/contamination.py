@@ -34,6 +34,8 @@ from .common import Words, batches_of, raw_texts
 SHINGLE = 5
 THRESHOLD = 0.8
 BROADCAST_BYTES = 64 << 20
+#: Texts are hashed in slices: a task holds some 60 bytes for each byte of a slice, and tables of powers as long.
+SLICE_BYTES = 1 << 20
 PAIR_SCHEMA = "doc_id bigint, item_id bigint, containment double, shared bigint, item_shingles bigint"
 
 _bytes = np.arange(256)
@@ -159,7 +161,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, threshold: float = THRE
         import pyarrow as pa
 
         own = index.value
-        for batch in batches_of(frames, chars=4 << 20):
+        for batch in batches_of(frames, chars=SLICE_BYTES):
             hits = own.search(shingle_words(raw_texts(batch.column(1)))) if own.lengths else []
             if not hits:
                 continue
@@ -206,7 +208,7 @@ def _joined_pairs(docs: DataFrame, items: DataFrame, threshold: float) -> DataFr
         def run(frames):
             import pyarrow as pa
 
-            for batch in batches_of(frames, chars=4 << 20):
+            for batch in batches_of(frames, chars=SLICE_BYTES):
                 words = shingle_words(raw_texts(batch.column(1)))
                 ids = batch.column(0).to_pylist()
                 columns: list[list[np.ndarray]] = [[] for _ in range(5)]
@@ -265,16 +267,16 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, threshold: float = THRE
 
             own = index.value
             out = np.ones(len(texts), dtype=bool)
-            raw = [x.encode() if isinstance(x, str) else b"" for x in texts]
             at = 0
-            while at < len(raw) and own.lengths:
-                end, held = at, 0
-                while end < len(raw) and (end == at or held < 4 << 20):
-                    held += len(raw[end])
-                    end += 1
-                for d, _, _ in own.search(shingle_words(raw[at:end])):
+            while at < len(texts) and own.lengths:
+                raw, held = [], 0
+                while at + len(raw) < len(texts) and (not raw or held < SLICE_BYTES):
+                    x = texts.iloc[at + len(raw)]
+                    raw.append(x.encode() if isinstance(x, str) else b"")
+                    held += len(raw[-1])
+                for d, _, _ in own.search(shingle_words(raw)):
                     out[at + d] = False
-                at = end
+                at += len(raw)
             return pd.Series(out)
 
         return docs.where(clean(F.col("text").cast("string")))

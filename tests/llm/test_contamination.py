@@ -81,3 +81,12 @@ def test_partitions_lose_nothing_at_their_ends():
         own = " ".join(text.split()[: need + 4]).encode()
         less = " ".join(text.split()[: need + 3]).encode()
         assert index.search(contamination.shingle_words([own, less])) == [(0, k, need)]
+
+
+def test_slices_of_a_batch_are_small_and_lose_nothing(spark):
+    assert contamination.SLICE_BYTES <= 1 << 20
+    item = "one two three four five six seven eight"
+    rows = [(k, f"w{k} " * 50_000 + (item if k in (0, 19) else "")) for k in range(20)]  # several slices in one batch
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").coalesce(1)
+    bench = spark.createDataFrame([(1, item)], "item_id bigint, text string")
+    assert sorted(r["doc_id"] for r in contamination.decontaminate(docs, bench).collect()) == list(range(1, 19))
