@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import functools
 import uuid
 
@@ -184,6 +185,22 @@ def batches_of(frames, rows: int = 1 << 30, chars: int = 2 << 20, column: str =
             at = end
 
 
+@functools.lru_cache(maxsize=1)
+def _trim():
+    try:
+        return ctypes.CDLL(None).malloc_trim
+    except (OSError, AttributeError):  # another C library
+        return lambda pad: 0
+
+
+def give_back() -> None:
+    """Return freed memory to the system: a worker lives on after its task and would keep its peak."""
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    _trim()(0)
+
+
 def raw_texts(column) -> list[bytes]:
     """UTF-8 bytes of a pyarrow string column; a null text is empty."""
     import pyarrow as pa

@@ -29,7 +29,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Words, batches_of, mix, raw_texts, windows, written
+from .common import Words, batches_of, give_back, mix, raw_texts, windows, written
 from .components import components
 from .contamination import lowered
 
@@ -111,6 +111,7 @@ def _embed(docs: DataFrame) -> DataFrame:
                 ],
                 SET_SCHEMA,
             )
+        give_back()
 
     return keyed(docs).mapInArrow(scan, SET_SCHEMA)
 
@@ -152,6 +153,7 @@ def _split(nodes: DataFrame, similarity: float, runs: int | None) -> DataFrame:
                     reps.append(rep[a + who])
             if paths:
                 yield _batch([np.concatenate(paths).view(np.int64), np.concatenate(reps)], PATH_SCHEMA)
+        give_back()
 
     columns = ["rep", "sketch"] + ([] if runs else ["path"])
     return nodes.select(*columns).mapInArrow(split, PATH_SCHEMA)
@@ -250,6 +252,55 @@ def candidate_groups(reps: DataFrame, similarity: float, recall: float, depth: i
 LINK_SCHEMA = "rep bigint, links bigint, other bigint"
 
 
+#: Rows of a group's matrix whose links are read off at once, and hashes after whose group memory is given back.
+STRIPE, LARGE_GROUP = 64, 1 << 18
+
+
+def shared_counts(sizes: np.ndarray, hashes: np.ndarray) -> np.ndarray:
+    """How many hashes each two sets share (matrix); the sets lie side by side in ``hashes``."""
+    n = len(sizes)
+    order = np.argsort(hashes, kind="stable")
+    who = np.repeat(np.arange(n, dtype=np.int32), sizes)[order]
+    ordered = hashes[order]
+    del order
+    new = np.ones(len(ordered), dtype=bool)
+    np.not_equal(ordered[1:], ordered[:-1], out=new[1:])
+    del ordered
+    keep = ~new
+    keep[:-1] |= ~new[1:]  # what one set alone has is left out
+    token = np.cumsum(new[keep], dtype=np.int32) - 1
+    who = who[keep]
+    total = int(token[-1]) + 1 if len(token) else 0
+    shared = np.zeros((n, n), dtype=np.float32)
+    width = max(256, min(8192, (8 << 20) // max(1, n)))
+    for a in range(0, total, width):
+        i, j = np.searchsorted(token, [a, a + width])
+        part = np.zeros((n, min(width, total - a)), dtype=np.float32)
+        part[who[i:j], token[i:j] - a] = 1
+        for b in range(0, n, 8 * STRIPE):  # no second matrix of all pairs
+            shared[b : b + 8 * STRIPE] += part[b : b + 8 * STRIPE] @ part.T
+    return shared
+
+
+def exact_links(sizes: np.ndarray, hashes: np.ndarray, copies: np.ndarray, side: np.ndarray, similarity: float) -> tuple[np.ndarray, list[tuple[int, int]]]:
+    """(links of each set, a spanning forest of them); pairs are read off a stripe of rows at a time."""
+    n = len(sizes)
+    shared = shared_counts(sizes, hashes)
+    links, tree, parent = np.zeros(n, dtype=np.int64), [], list(range(n))
+    for a in range(0, n, STRIPE):
+        rows = np.arange(a, min(n, a + STRIPE))
+        own = shared[a : a + STRIPE]
+        # J >= s in whole numbers, safe against rounding of s
+        hit = own >= similarity * (sizes[rows, None] + sizes[None, :] - own) - 1e-6
+        hit[rows - a, rows] = False
+        if side[0] >= 0:  # two blocks, of which one may be empty
+            hit &= side[rows, None] != side[None, :]
+        links[rows] = hit @ copies
+        left, right = np.nonzero(np.triu(hit, a + 1))
+        tree += forest(n, left + a, right, parent)
+    return links, tree
+
+
 def _exact(groups: DataFrame, similarity: float) -> DataFrame:
     """Per cell: links of each representative, and the forest of links (``other`` is set)."""
 
@@ -259,43 +310,30 @@ def _exact(groups: DataFrame, similarity: float) -> DataFrame:
         rep, order = np.unique(np.asarray(table.column("rep")), return_index=True)  # repeated rows come once
         side = np.asarray(table.column("side"))[order]
         copies = np.asarray(table.column("copies")).astype(np.int64)[order]
-        raw = table.column("hashes").to_pylist()
-        sets = [np.frombuffer(raw[i], dtype=np.uint64) for i in order]
-        n, sizes = len(sets), np.array([len(s) for s in sets], dtype=np.int64)
-        who = np.repeat(np.arange(n), sizes)
-        _, token, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
-        used = count > 1
-        place = np.cumsum(used) - 1
-        keep = used[token]
-        who, token = who[keep], place[token[keep]]
-        shared = np.zeros((n, n), dtype=np.float32)
-        width = max(256, min(8192, (8 << 20) // max(1, n)))
-        total = int(used.sum())
-        order = np.argsort(token, kind="stable")
-        who, token = who[order], token[order]
-        for a in range(0, total, width):
-            i, j = np.searchsorted(token, [a, a + width])
-            part = np.zeros((n, min(width, total - a)), dtype=np.float32)
-            part[who[i:j], token[i:j] - a] = 1
-            shared += part @ part.T
-        union = sizes[:, None] + sizes[None, :] - shared
-        # J >= s in whole numbers, safe against rounding of s
-        hit = shared >= similarity * union - 1e-6
-        np.fill_diagonal(hit, False)
-        if side[0] >= 0:  # two blocks, of which one may be empty
-            hit &= side[:, None] != side[None, :]
-        left, right = np.nonzero(np.triu(hit))
-        tree = forest(n, left, right)
-        links = hit @ copies
+        raw = [x for chunk in table.column("hashes").chunks for x in _views(chunk)]
+        sizes = np.array([len(raw[i]) for i in order], dtype=np.int64)
+        hashes = np.concatenate([raw[i] for i in order])
+        del raw, table
+        links, tree = exact_links(sizes, hashes, copies, side, similarity)
         some = np.flatnonzero(links)
         a = [rep[i] for i in some] + [rep[i] for i, _ in tree]
         b = [int(links[i]) for i in some] + [0] * len(tree)
         c = [None] * len(some) + [int(rep[j]) for _, j in tree]
+        if len(hashes) > LARGE_GROUP:
+            del hashes
+            give_back()
         return pa.Table.from_batches([_batch([a, b, c], LINK_SCHEMA)])
 
     return groups.groupBy("component", "cell").applyInArrow(compare, LINK_SCHEMA)
 
 
+def _views(chunk) -> list[np.ndarray]:
+    """The hash arrays of a binary column's chunk, not copied."""
+    _, offsets, data = chunk.buffers()
+    at = np.frombuffer(offsets, dtype=np.int64 if str(chunk.type) == "large_binary" else np.int32)[chunk.offset : chunk.offset + len(chunk) + 1].tolist()
+    return [np.frombuffer(data, dtype=np.uint64, count=(b - a) // 8, offset=a) if b > a else np.zeros(0, dtype=np.uint64) for a, b in zip(at, at[1:])]
+
+
 def _sieve(texts: DataFrame, members: DataFrame, most: int = FILTER_ROWS) -> DataFrame:
     """``texts`` without most of the rows that are not in ``members``, before they are shuffled.
 
@@ -346,6 +384,7 @@ def similarity_classes(
                 [batch.column(0), batch.column(1), batch.column(2), batch.column(3), batch.column(4), [h[a:b].tobytes() for a, b in zip(first, first[1:])]],
                 "rep bigint, component bigint, copies bigint, cell int, side int, hashes binary",
             )
+        give_back()
 
     total = members.groupBy("component").agg(F.count("*").alias("members"), F.sum("n").alias("shingles"))
     members = members.drop("n").join(total, "component")  # before the texts come: they move once

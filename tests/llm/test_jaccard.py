@@ -125,3 +125,43 @@ def test_the_sieve_passes_every_member_and_few_others(spark):
     assert passed >= set(range(0, 20_000, 10)) and len(passed) < 2_000 + 18_000 / 10
     assert jaccard._sieve(rows, members, most=10).count() == 20_000  # too many for the map: all pass
     assert jaccard._sieve(rows, members.limit(0)).count() == 0
+
+
+def near_copies(n, size, seed=3):
+    """Hash sets of near copies and of others, side by side: (sizes, hashes)."""
+    rng = np.random.default_rng(seed)
+    base = rng.integers(0, 1 << 63, size, dtype=np.uint64)
+    sets = [np.unique(np.concatenate((base[k % 7 :], rng.integers(0, 1 << 63, k % 23, dtype=np.uint64)))) for k in range(n)]
+    return np.array([len(s) for s in sets]), np.concatenate(sets)
+
+
+def test_a_large_group_is_compared_in_stripes(spark):
+    """Links and forest as of all pairs at once, without a list of the pairs in memory."""
+    import tracemalloc
+
+    sizes, hashes = near_copies(1500, 40)
+    sets = [set(x.tolist()) for x in np.split(hashes, np.cumsum(sizes)[:-1])]
+    copies = np.arange(1500) % 3 + 1
+    side = np.arange(1500) % 2
+    some = range(0, 1500, 97)
+    for own in (side, np.full(1500, -1)):
+        links, tree = jaccard.exact_links(sizes, hashes, copies, own, 0.8)
+        for i in some:
+            similar = [j for j in range(1500) if j != i and (own[0] < 0 or own[i] != own[j]) and len(sets[i] & sets[j]) / len(sets[i] | sets[j]) >= 0.8]
+            assert links[i] == copies[similar].sum()
+        assert all(len(sets[i] & sets[j]) / len(sets[i] | sets[j]) >= 0.8 for i, j in tree)
+    tracemalloc.start()
+    jaccard.exact_links(sizes, hashes, copies, np.full(1500, -1), 0.8)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 6 * 1500 * 1500 * 4  # six matrices of all pairs; with all pairs read at once it was over twenty
+
+
+def test_hash_arrays_are_views_of_the_column():
+    import pyarrow as pa
+
+    sets = [np.arange(k, dtype=np.uint64) for k in (3, 0, 5, 1)]
+    for kind in (pa.binary(), pa.large_binary()):
+        column = pa.array([s.tobytes() for s in sets], kind)
+        assert [x.tolist() for x in jaccard._views(column)] == [s.tolist() for s in sets]
+        assert [x.tolist() for x in jaccard._views(column[2:])] == [s.tolist() for s in sets[2:]]
