@@ -5,11 +5,16 @@ subjects that live there, each triple once, so the store has at most ``parts`` c
 triple. A fragment (patterns whose subjects lie within k-1 steps of one root) is answered inside
 each part without an exchange; a root is answered at home only. Fragments are joined left to
 right by reduce joins, without a cost model.
+
+``HopStore`` holds any triples in one table. ``PropertyHops`` is loaded by property and by the step
+over which a part comes to a triple, beside a three-way store whose subject copies it reads.
 """
 
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable, Mapping
+from contextlib import contextmanager
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -18,7 +23,8 @@ from pyspark.sql import functions as F
 from flatjoin.model.query import BgpQuery, Lit, Var
 
 from .execute import COPARTITION
-from .store import bind
+from .store import PropertyStore, bind
+from flatjoin.sources.storage import written
 
 PART = "home part"
 
@@ -39,10 +45,81 @@ class HopStore:
     def table(self) -> DataFrame:
         return self.spark.table(self.name)
 
+    def scan(self, p: str | None, step: str | None, tied: bool) -> DataFrame:
+        """Triples by part, of one property or all; without a ``step`` those at home."""
+        df = self.table()
+        df = df.where(home(F.col("s"), self.parts) == F.col("part")) if step is None else df
+        return df if p is None else df.where(F.col("p") == p)
+
     def drop(self) -> None:
         self.spark.sql(f"DROP TABLE IF EXISTS {self.name}")
 
 
+class PropertyHops:
+    """The two-hop store by property: what is at home, and what a part reaches over one property.
+
+    A table is written when a fragment first reads it. Rows come from a copy that is bucketed by
+    subject and go to their part's files as they are read, so a load moves nothing but the list of
+    the subjects that each part reaches.
+    """
+
+    hops = 2
+
+    def __init__(self, store: PropertyStore, parts: int = 8):
+        if not 0 < parts < 63:
+            raise ValueError("a bit map of the parts has 1 to 62 bits")
+        self.spark, self.store, self.parts = store.spark, store, parts
+        self.prefix = f"hops_{uuid.uuid4().hex}"
+        self._written: dict[tuple[str, str | None], str] = {}
+        self._reached: dict[str, DataFrame] = {}
+
+    def reached(self, step: str) -> DataFrame:
+        """(s, held): the subjects that ``step`` leads to, with a bit for each part that they are reached from."""
+        if step not in self._reached:
+            bit = F.call_function("shiftleft", F.lit(1).cast("bigint"), home(F.col("s"), self.parts))
+            at = self.spark.table(self.store.name(step)).select(F.col("o").alias("s"), bit.alias("bit"))
+            self._reached[step] = written(at.groupBy("s").agg(F.bit_or("bit").alias("held")), "reached")
+        return self._reached[step]
+
+    def scan(self, p: str | None, step: str | None, tied: bool) -> DataFrame:
+        """(part, s, o) of a property: at home, or reached over ``step``. What is joined with reached
+        triples (``tied``) lies by part; else the subject copy serves."""
+        if p is None:
+            raise ValueError("a property-wise store needs the property")
+        df = self.spark.table(self.store.name(p))
+        if step is None and not tied:
+            return df.select(home(F.col("s"), self.parts).alias("part"), "s", "o")
+        if (p, step) not in self._written:
+            if step is None:
+                df = df.select(home(F.col("s"), self.parts).alias("part"), "s", "o")
+            else:
+                held = F.filter(F.sequence(F.lit(0), F.lit(self.parts - 1)), lambda k: F.getbit("held", k) == 1)
+                df = df.join(self.reached(step), "s").select(F.explode(held).alias("part"), "s", "o")
+            name = f"{self.prefix}_{p.lower()}_{'home' if step is None else 'over_' + step.lower()}"
+            with _writers(self.spark, self.parts):
+                df.write.bucketBy(self.parts, "part").mode("overwrite").saveAsTable(name)
+            self._written[p, step] = name
+        return self.spark.table(self._written[p, step])
+
+    def drop(self) -> None:
+        for name in self._written.values():
+            self.spark.sql(f"DROP TABLE IF EXISTS {name}")
+        self._written.clear()
+        self._reached.clear()
+
+
+@contextmanager
+def _writers(spark: SparkSession, n: int):
+    """Within: a task keeps a file open for each part, and does not sort its rows by part first."""
+    key = "spark.sql.maxConcurrentOutputFileWriters"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(n))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def home(subject: Column, parts: int) -> Column:
     return F.pmod(F.xxhash64(subject), F.lit(parts)).cast("int")
 
@@ -96,22 +173,40 @@ def _connected(query: BgpQuery, own: list[int], root: str) -> tuple[int, ...]:
         have |= query.variable_sets[best]
 
 
-def run_fragment(query: BgpQuery, fragment: Fragment, store: HopStore, wanted: frozenset[str] | None = None) -> DataFrame:
+Filters = Mapping[int, DataFrame]
+
+
+def filters(query: BgpQuery, rows: Callable[[int], float], most: float) -> list[int]:
+    """The patterns of one variable, of at most ``most`` rows, that filter wider patterns at the scan.
+
+    They are answered by that, wherever their variable is in a wider pattern. A pattern whose
+    object is a subject too leads to others and is no filter.
+    """
+    subjects = {p.s for p in query.patterns}
+    wide = frozenset().union(*(vs for vs in query.variable_sets if len(vs) > 1))
+    single = [i for i, vs in enumerate(query.variable_sets) if len(vs) == 1 and vs <= wide and query.patterns[i].o not in subjects]
+    return [i for i in single if rows(i) <= most]
+
+
+def run_fragment(query: BgpQuery, fragment: Fragment, store: HopStore | PropertyHops, wanted: frozenset[str] | None = None, by: Filters | None = None) -> DataFrame:
     """Answers of one fragment: joins within parts, exchanges none.
 
     ``wanted``: variables that others ask for. What neither they nor the fragment's later patterns
-    need is dropped at once and the rest made distinct, inside the part too.
+    need is dropped at once and the rest made distinct, inside the part too. ``by``: answers of
+    ``filters``, sent to the scans of the patterns that have their variable.
     """
     store.spark.conf.set(COPARTITION, "false")
     out, have = None, frozenset()
+    steps = {str(query.patterns[i].o): query.patterns[i].p for i in reversed(fragment.patterns) if str(query.patterns[i].s) == fragment.root}
+    tied = any(str(query.patterns[i].s) != fragment.root for i in fragment.patterns)
     for k, i in enumerate(fragment.patterns):
         pattern = query.patterns[i]
-        df = store.table()
-        if str(pattern.s) == fragment.root:
-            df = df.where(home(F.col("s"), store.parts) == F.col("part"))
-        if not isinstance(pattern.p, Var):
-            df = df.where(F.col("p") == pattern.p.value)
+        step = None if str(pattern.s) == fragment.root else getattr(steps.get(str(pattern.s)), "value", "")
+        df = store.scan(None if isinstance(pattern.p, Var) else pattern.p.value, step, tied)
         df = bind(df, pattern, (F.col("part").alias(PART),))
+        for j, few in (by or {}).items():
+            if query.variable_sets[j] <= query.variable_sets[i]:
+                df = df.join(F.broadcast(few), sorted(query.variable_sets[j]), "left_semi")
         out = df if out is None else out.join(df, sorted(set(out.columns) & set(df.columns)))
         have |= query.variable_sets[i]
         if wanted is not None:
@@ -121,17 +216,19 @@ def run_fragment(query: BgpQuery, fragment: Fragment, store: HopStore, wanted: f
     return out.drop(PART)
 
 
-def run_k_hop(query: BgpQuery, store: HopStore) -> DataFrame:
-    """Fragments joined left to right; a connected one next."""
-    found = [(frozenset().union(*(query.variable_sets[i] for i in f.patterns)), f) for f in fragments(query, store.hops)]
+def run_k_hop(query: BgpQuery, store: HopStore | PropertyHops, by: Filters | None = None) -> DataFrame:
+    """Fragments joined left to right; a connected one next. ``by``: see ``run_fragment``."""
+    parts = [(f.root, [i for i in f.patterns if i not in (by or {})]) for f in fragments(query, store.hops)]
+    left = [Fragment(root, _connected(query, own, root)) for root, own in parts if own]
+    found = [(frozenset().union(*(query.variable_sets[i] for i in f.patterns)), f) for f in left]
     # Of each fragment its variables that the answer or another fragment has.
     open_parts = [(vs & frozenset(query.select).union(*(x for x, g in found if g is not f)), f) for vs, f in found]
     have, first = open_parts.pop(0)
-    out = run_fragment(query, first, store, have)
+    out = run_fragment(query, first, store, have, by)
     while open_parts:
         k = next((k for k, (vs, _) in enumerate(open_parts) if vs & have), 0)
         vs, f = open_parts.pop(k)
-        df = run_fragment(query, f, store, vs)
+        df = run_fragment(query, f, store, vs, by)
         shared = sorted(have & vs)
         out = out.join(df, shared) if shared else out.crossJoin(df)
         have |= vs
@@ -139,7 +236,9 @@ def run_k_hop(query: BgpQuery, store: HopStore) -> DataFrame:
         if not have <= wanted:
             have &= wanted
             out = out.select(*sorted(have))
-    return out.select(*query.select).distinct()
+    out = out.select(*query.select)
+    # Where every variable is asked for, answers of sets are one, too.
+    return out if frozenset().union(*query.variable_sets) <= frozenset(query.select) else out.distinct()
 
 
 def is_local(query: BgpQuery, k: int = 2) -> bool:
