@@ -13,8 +13,7 @@ over which a part comes to a triple, beside a three-way store whose subject copi
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable, Mapping
-from contextlib import contextmanager
+from collections.abc import Callable, Mapping, Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -23,11 +22,14 @@ from pyspark.sql import functions as F
 from flatjoin.model.query import BgpQuery, Lit, Var
 
 from .execute import COPARTITION
-from .store import PropertyStore, bind
+from .store import PropertyStore, bind, open_writers
 from flatjoin.sources.storage import written
 
 PART = "home part"
 
+#: A subject's objects go to lists of so many at most, so that no subject makes a row of any size.
+LIST_ROWS = 1024
+
 
 @dataclass(frozen=True)
 class Fragment:
@@ -45,9 +47,9 @@ class HopStore:
     def table(self) -> DataFrame:
         return self.spark.table(self.name)
 
-    def scan(self, p: str | None, step: str | None, tied: bool) -> DataFrame:
-        """Triples by part, of one property or all; without a ``step`` those at home."""
-        df = self.table()
+    def scan(self, p: str | None, step: str | None, tied: bool, only: Sequence[DataFrame] = ()) -> DataFrame:
+        """Triples by part, of one property or all; without a ``step`` those at home. ``only``: subjects to read."""
+        df = keep(self.table(), only)
         df = df.where(home(F.col("s"), self.parts) == F.col("part")) if step is None else df
         return df if p is None else df.where(F.col("p") == p)
 
@@ -60,7 +62,10 @@ class PropertyHops:
 
     A table is written when a fragment first reads it. Rows come from a copy that is bucketed by
     subject and go to their part's files as they are read, so a load moves nothing but the list of
-    the subjects that each part reaches.
+    the subjects that each part reaches. What is reached lies in many parts, so it is kept as lists
+    of a subject's objects, ``LIST_ROWS`` at most in a list, each one string (``packed``).
+
+    A part's number is one whose hash is its bucket: parts and buckets are one to one.
     """
 
     hops = 2
@@ -69,6 +74,7 @@ class PropertyHops:
         if not 0 < parts < 63:
             raise ValueError("a bit map of the parts has 1 to 62 bits")
         self.spark, self.store, self.parts = store.spark, store, parts
+        self.numbers = F.array(*map(F.lit, part_numbers(store.spark, parts)))
         self.prefix = f"hops_{uuid.uuid4().hex}"
         self._written: dict[tuple[str, str | None], str] = {}
         self._reached: dict[str, DataFrame] = {}
@@ -81,25 +87,30 @@ class PropertyHops:
             self._reached[step] = written(at.groupBy("s").agg(F.bit_or("bit").alias("held")), "reached")
         return self._reached[step]
 
-    def scan(self, p: str | None, step: str | None, tied: bool) -> DataFrame:
+    def scan(self, p: str | None, step: str | None, tied: bool, only: Sequence[DataFrame] = ()) -> DataFrame:
         """(part, s, o) of a property: at home, or reached over ``step``. What is joined with reached
-        triples (``tied``) lies by part; else the subject copy serves."""
+        triples (``tied``) lies by part; else the subject copy serves. ``only``: subjects to read, sent to the scan."""
         if p is None:
             raise ValueError("a property-wise store needs the property")
         df = self.spark.table(self.store.name(p))
+        at_home = F.get(self.numbers, home(F.col("s"), self.parts)).alias("part")
         if step is None and not tied:
-            return df.select(home(F.col("s"), self.parts).alias("part"), "s", "o")
+            return keep(df.select(at_home, "s", "o"), only)
         if (p, step) not in self._written:
             if step is None:
-                df = df.select(home(F.col("s"), self.parts).alias("part"), "s", "o")
+                df = df.select(at_home, "s", "o")
             else:
                 held = F.filter(F.sequence(F.lit(0), F.lit(self.parts - 1)), lambda k: F.getbit("held", k) == 1)
-                df = df.join(self.reached(step), "s").select(F.explode(held).alias("part"), "s", "o")
+                # A copy has a subject's rows one after another, ordered by hash: so they stay, and no strings are compared.
+                run = F.call_function("div", F.monotonically_increasing_id(), F.lit(LIST_ROWS))
+                df = df.select("s", "o", run.alias("run")).groupBy(F.xxhash64("s").alias("hash"), "s", "run").agg(packed("o").alias("os"))
+                df = df.join(self.reached(step), "s").select(F.explode(F.transform(held, lambda k: F.get(self.numbers, k))).alias("part"), "s", "os")
             name = f"{self.prefix}_{p.lower()}_{'home' if step is None else 'over_' + step.lower()}"
-            with _writers(self.spark, self.parts):
+            with open_writers(self.spark, self.parts):
                 df.write.bucketBy(self.parts, "part").mode("overwrite").saveAsTable(name)
             self._written[p, step] = name
-        return self.spark.table(self._written[p, step])
+        df = keep(self.spark.table(self._written[p, step]), only)
+        return df if step is None else df.select("part", "s", F.explode(F.split("os", "\n", -1)).alias("o")).withColumn("o", unescaped("o"))
 
     def drop(self) -> None:
         for name in self._written.values():
@@ -108,16 +119,45 @@ class PropertyHops:
         self._reached.clear()
 
 
-@contextmanager
-def _writers(spark: SparkSession, n: int):
-    """Within: a task keeps a file open for each part, and does not sort its rows by part first."""
-    key = "spark.sql.maxConcurrentOutputFileWriters"
-    before = spark.conf.get(key)
-    spark.conf.set(key, str(n))
-    try:
-        yield
-    finally:
-        spark.conf.set(key, before)
+def packed(column: str) -> Column:
+    """A group's strings as one, joined by line breaks; those inside them, and backslashes, are escaped."""
+    escaped = F.replace(F.replace(F.col(column), F.lit("\\"), F.lit("\\b")), F.lit("\n"), F.lit("\\n"))
+    return F.concat_ws("\n", F.collect_list(escaped))
+
+
+def unescaped(column: str) -> Column:
+    """A string of a ``packed`` one, which is split at its line breaks."""
+    plain = F.replace(F.replace(F.col(column), F.lit("\\n"), F.lit("\n")), F.lit("\\b"), F.lit("\\"))
+    return F.when(F.contains(F.col(column), F.lit("\\")), plain).otherwise(F.col(column))
+
+
+def keep(df: DataFrame, only: Sequence[DataFrame]) -> DataFrame:
+    """The rows whose s is in all of ``only``, which are sent."""
+    for few in only:
+        df = among(df, few, "s")
+    return df
+
+
+def among(df: DataFrame, few: DataFrame, column: str) -> DataFrame:
+    """The rows whose ``column`` is in ``few``, which is sent. Most rows to drop are dropped by a number,
+    which is found faster than a string; what that keeps is compared as it is."""
+    numbers = few.select(F.xxhash64(column).alias("number"))
+    df = df.join(F.broadcast(numbers), F.xxhash64(df[column]) == numbers["number"], "left_semi")
+    return df.join(F.broadcast(few), column, "left_semi")
+
+
+def part_numbers(spark: SparkSession, parts: int) -> list[int]:
+    """A number for each part such that a table bucketed by it into ``parts`` has one part in a bucket.
+
+    The numbers from 0 would share buckets: those of 0 to 7 are in 5 of 8, three of them in one.
+    """
+    most = 64 * parts
+    while True:
+        rows = spark.range(most).select(F.col("id").cast("int").alias("k")).select("k", F.pmod(F.hash("k"), F.lit(parts)).alias("b"))
+        found = {r["b"]: r["k"] for r in rows.groupBy("b").agg(F.min("k").alias("k")).collect()}
+        if len(found) == parts:
+            return [found[b] for b in range(parts)]
+        most *= 2
 
 
 def home(subject: Column, parts: int) -> Column:
@@ -202,12 +242,20 @@ def run_fragment(query: BgpQuery, fragment: Fragment, store: HopStore | Property
     for k, i in enumerate(fragment.patterns):
         pattern = query.patterns[i]
         step = None if str(pattern.s) == fragment.root else getattr(steps.get(str(pattern.s)), "value", "")
-        df = store.scan(None if isinstance(pattern.p, Var) else pattern.p.value, step, tied)
+        mine = {j: few for j, few in (by or {}).items() if query.variable_sets[j] <= query.variable_sets[i]}
+        on_s = [j for j in mine if isinstance(pattern.s, Var) and query.variable_sets[j] == {pattern.s.name}]
+        only = [mine[j].select(F.col(pattern.s.name).alias("s")) for j in on_s]
+        df = store.scan(None if isinstance(pattern.p, Var) else pattern.p.value, step, tied, only)
         df = bind(df, pattern, (F.col("part").alias(PART),))
-        for j, few in (by or {}).items():
-            if query.variable_sets[j] <= query.variable_sets[i]:
-                df = df.join(F.broadcast(few), sorted(query.variable_sets[j]), "left_semi")
-        out = df if out is None else out.join(df, sorted(set(out.columns) & set(df.columns)))
+        for j, few in mine.items():
+            if j not in on_s:
+                (v,) = query.variable_sets[j]
+                df = among(df, few, v)
+        if out is not None:
+            # The part is the same in a whole task: a sort by it first would compare whole rows.
+            shared = sorted(set(out.columns) & set(df.columns) - {PART})
+            out = out.join(df, [*shared, PART])
+        out = df if out is None else out
         have |= query.variable_sets[i]
         if wanted is not None:
             kept = have & wanted.union(*(query.variable_sets[j] for j in fragment.patterns[k + 1 :]))

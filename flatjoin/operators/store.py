@@ -8,6 +8,7 @@ copies bucketed on it, so their join moves nothing. Rare properties share one pa
 from __future__ import annotations
 
 import uuid
+from contextlib import contextmanager
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass, field
 
@@ -95,14 +96,27 @@ def write_triple_store(triples: DataFrame, prefix: str | None = None, buckets: i
     return TripleStore(spark, prefix, buckets, heavy)
 
 
+@contextmanager
+def open_writers(spark: SparkSession, n: int):
+    """Within: a task keeps a file open for each part or bucket, and does not sort its rows by that first."""
+    key = "spark.sql.maxConcurrentOutputFileWriters"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(n))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 class PropertyStore:
     """The three-way store loaded by property: a copy is written when a pattern first reads it.
 
-    ``make`` gives a property's (s, o) set. A query waits for its own properties, in the copies
-    that its plans place patterns in, and for no others.
+    ``make`` gives a property's (s, o) rows; those of the properties in ``sets`` do not repeat. A query
+    waits for its own properties, in the copies that its plans place patterns in, and for no others.
     """
 
-    def __init__(self, spark: SparkSession, make: Callable[[str], DataFrame], properties: Iterable[str], buckets: int = 8):
+    def __init__(self, spark: SparkSession, make: Callable[[str], DataFrame], properties: Iterable[str], buckets: int = 8, sets: Iterable[str] = ()):
+        self.sets = frozenset(sets)
         self.spark, self.make, self.properties, self.buckets = spark, make, tuple(properties), buckets
         self.prefix = f"triples_{uuid.uuid4().hex}"
         self._written: dict[tuple[str, str], str] = {}
@@ -113,12 +127,20 @@ class PropertyStore:
         """Table of a property's copy; later copies are made from the first one."""
         if (p, placement) not in self._written:
             first = next((t for (q, _), t in self._written.items() if q == p), None)
-            df = self.spark.table(first).select("s", "p", "o") if first else self.make(p).select("s", F.lit(p).alias("p"), "o").distinct()
+            df = self.spark.table(first).select("s", "o") if first else self.make(p).select("s", "o")
+            distinct = not first and p not in self.sets
+            if placement == "p":  # one value: its rows meet in one task, distinct before
+                df = (df.distinct() if distinct else df).withColumn("p", F.lit(p)).repartition(self.buckets, "p")
+            else:
+                df = df.repartition(self.buckets, placement)  # equal rows meet, and are made distinct where they are
+                # Rows of a term follow each other; an order of strings would compare them row by row.
+                df = (df.distinct() if distinct else df).sortWithinPartitions(F.xxhash64(placement)).withColumn("p", F.lit(p))
             split = ["type_obj_bucket"] if p == "type" and placement == "p" else []
             if split:
                 df = df.withColumn("type_obj_bucket", F.col("o"))
             name = f"{self.prefix}_{p.lower()}_by_{placement}"
-            df.repartition(self.buckets, placement).write.partitionBy(*split).bucketBy(self.buckets, placement).sortBy(placement).saveAsTable(name)
+            with open_writers(self.spark, self.buckets):
+                df.select("s", "p", "o", *split).write.partitionBy(*split).bucketBy(self.buckets, placement).saveAsTable(name)
             self._written[p, placement] = name
         return self._written[p, placement]
 
