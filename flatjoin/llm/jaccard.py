@@ -334,24 +334,25 @@ def _views(chunk) -> list[np.ndarray]:
     return [np.frombuffer(data, dtype=np.uint64, count=(b - a) // 8, offset=a) if b > a else np.zeros(0, dtype=np.uint64) for a, b in zip(at, at[1:])]
 
 
-def _sieve(texts: DataFrame, members: DataFrame, most: int = FILTER_ROWS) -> DataFrame:
-    """``texts`` without most of the rows that are not in ``members``, before they are shuffled.
+def _may_hold(members: DataFrame, most: int = FILTER_ROWS):
+    """A test of (key, tie) columns that holds for every row of ``members`` and for few others; None
+    beyond ``most`` members.
 
-    One bit in 16 at most is set, so that about one other row in 16 passes; the join after it is
-    exact. Beyond ``most`` members every row passes.
+    One bit in 16 at most is set, so that about one other row in 16 passes.
     """
     n = members.count()
     if n > most:
-        return texts
+        return None
     size = 1 << max(6, (16 * n).bit_length())
-    place = F.pmod(F.xxhash64("key", "tie"), F.lit(size))
-    word = F.shiftright(place, 6).alias("word")
-    bit = F.call_function("shiftleft", F.lit(1).cast("bigint"), (place % 64).cast("int")).alias("bit")
+    place = lambda *columns: F.pmod(F.xxhash64(*columns), F.lit(size))
+    own = place("key", "tie")
+    word = F.shiftright(own, 6).alias("word")
+    bit = F.call_function("shiftleft", F.lit(1).cast("bigint"), (own % 64).cast("int")).alias("bit")
     # Bits come together on the executors: a row for each word of the map, not for each member.
     found = members.select(word, bit).groupBy("word").agg(F.bit_or("bit").alias("bits")).toArrow()
     words = np.zeros(size >> 6, dtype=np.uint64)
     words[np.asarray(found.column("word"))] = np.asarray(found.column("bits")).view(np.uint64)
-    shared = texts.sparkSession.sparkContext.broadcast(words)
+    shared = members.sparkSession.sparkContext.broadcast(words)
 
     @F.pandas_udf("boolean")
     def may_hold(places):
@@ -360,7 +361,14 @@ def _sieve(texts: DataFrame, members: DataFrame, most: int = FILTER_ROWS) -> Dat
         p = places.to_numpy().astype(np.uint64)
         return pd.Series((shared.value[p >> np.uint64(6)] >> (p & np.uint64(63))) & np.uint64(1) == 1)
 
-    return texts.where(may_hold(place))
+    return lambda *columns: may_hold(place(*columns))
+
+
+def _sieve(texts: DataFrame, members: DataFrame, most: int = FILTER_ROWS) -> DataFrame:
+    """``texts`` without most of the rows that are not in ``members``, before they are shuffled; the
+    join after it is exact. Beyond ``most`` members every row passes."""
+    may_hold = _may_hold(members, most)
+    return texts.where(may_hold("key", "tie")) if may_hold else texts
 
 
 def similarity_classes(
@@ -418,15 +426,25 @@ def jaccard_join(docs: DataFrame, similarity: float = SIMILARITY, recall: float
     return rows.select(null("key").alias("doc_id"), null("class_key").alias("class_id"), "n_links")
 
 
-def keep_one(docs: DataFrame, similarity: float = SIMILARITY, recall: float = RECALL) -> DataFrame:
-    """``docs`` with the first row of each class; rows without words all stay."""
+def keep_one(docs: DataFrame, similarity: float = SIMILARITY, recall: float = RECALL, most: int = FILTER_ROWS) -> DataFrame:
+    """``docs`` with the first row of each class; rows without words all stay.
+
+    Only rows that may go are moved with their texts: those that do not head their class, repeated
+    heads, and what a bit map of these (up to ``most``) cannot tell from them. The others stay where they are.
+    """
     rows = similarity_classes(docs, similarity, recall)
-    kept = rows.where((F.col("key") == F.col("class_key")) & (F.col("tie") == F.col("class_tie"))).groupBy(F.col("key").alias("_key"), F.col("tie").alias("_tie")).agg(
-        F.max("n_links").alias("_links")
-    )
+    head = (F.col("key") == F.col("class_key")) & (F.col("tie") == F.col("class_tie"))
+    names = rows.groupBy("key", "tie").agg(F.max(head).alias("heads"), F.max("n_links").alias("links"), F.count("*").alias("n"))
+    marked = written(names.where("not heads or n > 1 and links > 0").select("key", "tie", "heads"), "marked")
     # The row travels as one struct: no column name of the caller can clash.
     row = F.struct(*(F.col(f"`{c.replace('`', '``')}`") for c in docs.columns))
     tagged = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(LAST_ID)).alias("_key"), F.xxhash64(F.col("text").cast("string")).alias("_tie"), row.alias("_row"))
+    may_go = _may_hold(marked, most)
+    moved = tagged.where(may_go("_key", "_tie")) if may_go else tagged
     first = Window.partitionBy("_key", "_tie").orderBy("_key")
-    joined = tagged.join(kept, ["_key", "_tie"]).withColumn("_first", F.row_number().over(first))
-    return joined.where((F.col("_first") == 1) | (F.col("_links") == 0)).select("_row.*")
+    joined = moved.join(marked.select(F.col("key").alias("_key"), F.col("tie").alias("_tie"), "heads"), ["_key", "_tie"], "left")
+    joined = joined.where("heads is null or heads").withColumn("_first", F.row_number().over(first))
+    kept = joined.where("heads is null or _first = 1").select("_row")
+    if may_go:
+        kept = tagged.where(~may_go("_key", "_tie")).select("_row").unionAll(kept)
+    return kept.select("_row.*")

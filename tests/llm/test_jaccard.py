@@ -165,3 +165,31 @@ def test_hash_arrays_are_views_of_the_column():
         column = pa.array([s.tobytes() for s in sets], kind)
         assert [x.tolist() for x in jaccard._views(column)] == [s.tolist() for s in sets]
         assert [x.tolist() for x in jaccard._views(column[2:])] == [s.tolist() for s in sets[2:]]
+
+
+def shuffled(df):
+    """Bytes that the exchanges of a collected frame wrote."""
+    total, nodes = 0, [df._jdf.queryExecution().executedPlan()]
+    while nodes:
+        node = nodes.pop()
+        name = node.getClass().getSimpleName()
+        if name == "AdaptiveSparkPlanExec" or name.endswith("QueryStageExec"):
+            nodes.append(node.executedPlan() if name == "AdaptiveSparkPlanExec" else node.plan())
+            continue
+        if node.metrics().contains("shuffleBytesWritten"):
+            total += int(node.metrics().apply("shuffleBytesWritten").value())
+        nodes += [node.children().apply(i) for i in range(node.children().size())]
+    return total
+
+
+def test_rows_that_stay_are_not_moved(spark):
+    """Texts of rows alone in their class go through no exchange; copies and repeated rows are still told apart."""
+    rng = np.random.default_rng(5)
+    lone = [(i, " ".join(f"{x:x}" for x in rng.integers(0, 1 << 62, 120))) for i in range(400)]
+    rows = [*lone, lone[0], lone[0], (900, lone[1][1]), (901, lone[2][1] + " more"), (902, ""), (902, ""), (903, None)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    want = Counter([*lone, (902, ""), (902, ""), (903, None)])
+    kept = jaccard.keep_one(df)
+    assert Counter(map(tuple, kept.collect())) == want
+    assert shuffled(kept) < sum(len(t or "") for _, t in rows) / 3
+    assert Counter(map(tuple, jaccard.keep_one(df, most=1).collect())) == want  # too many for the map: all move
