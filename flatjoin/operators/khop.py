@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from flatjoin.model.query import BgpQuery, Lit, Var
 
-from .execute import COPARTITION
+from .execute import COPARTITION, dealt, fixed_by
 from .store import PropertyStore, bind, open_writers
 from flatjoin.sources.storage import written
 
@@ -264,8 +264,14 @@ def run_fragment(query: BgpQuery, fragment: Fragment, store: HopStore | Property
     return out.drop(PART)
 
 
-def run_k_hop(query: BgpQuery, store: HopStore | PropertyHops, by: Filters | None = None) -> DataFrame:
-    """Fragments joined left to right; a connected one next. ``by``: see ``run_fragment``."""
+def run_k_hop(
+    query: BgpQuery, store: HopStore | PropertyHops, by: Filters | None = None, single: Callable[[int], bool] | None = None, hub: Callable[[int, list[str]], bool] | None = None
+) -> DataFrame:
+    """Fragments joined left to right; a connected one next. ``by``: see ``run_fragment``.
+
+    ``single``: whether a pattern's subject fixes its object for certain. ``hub``: whether a pattern can be
+    sent and has many rows for each value of some variables; what meets it there is dealt by rows.
+    """
     parts = [(f.root, [i for i in f.patterns if i not in (by or {})]) for f in fragments(query, store.hops)]
     left = [Fragment(root, _connected(query, own, root)) for root, own in parts if own]
     found = [(frozenset().union(*(query.variable_sets[i] for i in f.patterns)), f) for f in left]
@@ -278,6 +284,8 @@ def run_k_hop(query: BgpQuery, store: HopStore | PropertyHops, by: Filters | Non
         vs, f = open_parts.pop(k)
         df = run_fragment(query, f, store, vs, by)
         shared = sorted(have & vs)
+        if shared and hub is not None and len(f.patterns) == 1 and hub(f.patterns[0], shared):
+            out, df = dealt(out), F.broadcast(df)
         out = out.join(df, shared) if shared else out.crossJoin(df)
         have |= vs
         wanted = frozenset(query.select).union(*(x for x, _ in open_parts)) if open_parts else frozenset(query.select)
@@ -285,8 +293,16 @@ def run_k_hop(query: BgpQuery, store: HopStore | PropertyHops, by: Filters | Non
             have &= wanted
             out = out.select(*sorted(have))
     out = out.select(*query.select)
-    # Where every variable is asked for, answers of sets are one, too.
-    return out if frozenset().union(*query.variable_sets) <= frozenset(query.select) else out.distinct()
+    # Where what is asked for fixes every variable, answers of sets are one, too.
+    return out if _fixes_all(query, single) else out.distinct()
+
+
+def _fixes_all(query: BgpQuery, single: Callable[[int], bool] | None) -> bool:
+    """Whether the select list fixes all variables; patterns are asked only where it could if each were single-valued."""
+    every, leaves = frozenset().union(*query.variable_sets), range(len(query.patterns))
+    if every <= frozenset(query.select):
+        return True
+    return single is not None and all(every <= fixed_by(query, query.select, leaves, test) for test in (lambda i: True, single))
 
 
 def is_local(query: BgpQuery, k: int = 2) -> bool:
