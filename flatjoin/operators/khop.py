@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from flatjoin.model.query import BgpQuery, Lit, Var
 
-from .execute import COPARTITION, dealt, fixed_by
+from .execute import COPARTITION, LISTED_ROWS, dealt, fixed_by, listed, unlisted
 from .store import PropertyStore, bind, open_writers
 from flatjoin.sources.storage import written
 
@@ -30,6 +30,9 @@ PART = "home part"
 #: A subject's objects go to lists of so many at most, so that no subject makes a row of any size.
 LIST_ROWS = 1024
 
+#: What meets a hub is dealt in so many lists for each value; there is no estimate of its rows.
+HUB_LISTS = 1024
+
 
 @dataclass(frozen=True)
 class Fragment:
@@ -270,7 +273,7 @@ def run_k_hop(
     """Fragments joined left to right; a connected one next. ``by``: see ``run_fragment``.
 
     ``single``: whether a pattern's subject fixes its object for certain. ``hub``: whether a pattern can be
-    sent and has many rows for each value of some variables; what meets it there is dealt by rows.
+    sent and has many rows for each value of some variables; what meets it there is dealt in lists.
     """
     parts = [(f.root, [i for i in f.patterns if i not in (by or {})]) for f in fragments(query, store.hops)]
     left = [Fragment(root, _connected(query, own, root)) for root, own in parts if own]
@@ -285,8 +288,9 @@ def run_k_hop(
         df = run_fragment(query, f, store, vs, by)
         shared = sorted(have & vs)
         if shared and hub is not None and len(f.patterns) == 1 and hub(f.patterns[0], shared):
-            out, df = dealt(out), F.broadcast(df)
-        out = out.join(df, shared) if shared else out.crossJoin(df)
+            own = [c for c in out.columns if c not in shared]
+            out, df = listed(out, shared, own, LISTED_ROWS * HUB_LISTS) if own else dealt(out), F.broadcast(df)
+        out = unlisted(out.join(df, shared)) if shared else out.crossJoin(df)
         have |= vs
         wanted = frozenset(query.select).union(*(x for x, _ in open_parts)) if open_parts else frozenset(query.select)
         if not have <= wanted:
